@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, mixing, sharding, token_output
+from . import chat_format, gif_media, mixing, sharding, token_output
 from .common import table, word_count
 
 
@@ -15,6 +15,10 @@ def op2_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_output.encode_documents(spark, table(spark, sf_dir, "documents"))
 
 
+def op3_gif_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return gif_media.payload_features(gif_media.store_texts(table(spark, sf_dir, "documents")))
+
+
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
     docs = table(spark, sf_dir, "documents").select("doc_id", (F.octet_length(text) + 1).cast("long").alias("bytes"), F.crc32(text.cast("binary")).alias("text_crc32"))

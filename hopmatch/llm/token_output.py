@@ -70,21 +70,56 @@ class Block:
         return unpack(self.packed, self.width, 0, self.total)
 
 
+#: Punctuation that, after a letter at the end of a piece, is a pre-token of its own.
+TAIL = ".,;:!?%&*$#"
+#: Letters below this have no combining marks, are in composed form and are lower-cased one by one.
+PLAIN = "\u0250"
+
+
+def _byte_letters() -> dict[int, str]:
+    """The public byte-level alphabet: printable Latin-1 bytes stand for themselves, the others for 256 and up, in order."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = [b for b in range(256) if b not in set(own)]
+    return {b: chr(b) for b in own} | {b: chr(256 + k) for k, b in enumerate(others)}
+
+
 class _Memo(dict):
     """Ids of white-space-free pieces as little-endian uint32 bytes; emptied when it holds ``most`` pieces.
 
-    The tokenizer drops white space and never joins over it, so a text's ids are its pieces' ids in order (tested against
-    whole-text encoding)."""
+    The tokenizer drops white space and never joins over it, so a text's ids are its pieces' ids in order. A run of plain
+    letters is one pre-token, and goes to the tokenizer's BPE model at once; everything else goes through the whole
+    tokenizer. (Tested against whole-text encoding.)"""
 
-    def __init__(self, tokenizer, most: int = 1 << 19):
-        self.tokenizer, self.most = tokenizer, most
+    def __init__(self, tokenizer, most: int = 600_000):
+        self.tokenizer, self.model, self.most = tokenizer, tokenizer.model, most
+        self.cores: dict[str, bytes] = {}
+        self.letters = _byte_letters()
         self[""] = b""
 
+    def _whole(self, piece: str) -> bytes:
+        return np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _letters(self, core: str) -> bytes:
+        low = core.lower()
+        ids = self.cores.get(low)
+        if ids is None:
+            if len(self.cores) >= self.most:
+                self.cores.clear()
+            mapped = low if low.isascii() else low.encode().decode("latin-1").translate(self.letters)
+            ids = self.cores[low] = np.array([t.id for t in self.model.tokenize(mapped)], "<u4").tobytes()
+        return ids
+
     def __missing__(self, piece: str) -> bytes:
         if len(self) >= self.most:
             self.clear()
             self[""] = b""
-        out = self[piece] = np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, "<u4").tobytes()
+        core = piece.rstrip(TAIL)
+        if core.isalpha() and max(core) < PLAIN and core.lower().isalpha():
+            tail = piece[len(core) :]
+            out = self._letters(core) + (self[tail] if tail else b"")
+        else:
+            out = self._whole(piece)
+        self[piece] = out
         return out
 
 
