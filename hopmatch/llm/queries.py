@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, gif_media, mixing, sharding, token_output, toxicity
+from . import chat_format, gif_media, mixing, near_dedup, sharding, token_output, toxicity
 from .common import table, word_count
 
 
+def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op2_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_output.encode_documents(spark, table(spark, sf_dir, "documents"))
 
