@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat_format, gif_media, mixing, near_dedup, sharding, token_output, toxicity
+from . import chat_format, decontaminate, gif_media, mixing, near_dedup, sharding, token_output, toxicity
 from .common import table, word_count
 
 
@@ -37,6 +37,10 @@ def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", F.col("slot").cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = mixing.mix_sources(table(spark, sf_dir, "documents"), "source", word_count(F.col("text")), "doc_id")
     return out.select("doc_id", "size", "source_size", "target", "taken")
@@ -57,7 +61,18 @@ def oracle_sql() -> dict[str, str]:
     return dict(ORACLES)
 
 
+_SHINGLES = r"""
+    {t}_words AS (SELECT {k}, regexp_extract_all(lower(text), '[^\x20\x09-\x0D]+') AS w FROM {t}),
+    {t}_shingles AS (SELECT DISTINCT {k}, CASE WHEN len(w) < 5 THEN array_to_string(w, ' ') ELSE array_to_string(w[i : i + 4], ' ') END AS s
+        FROM {t}_words, unnest(generate_series(1, greatest(1, len(w) - 4))) AS g(i) WHERE len(w) > 0)"""
+
 ORACLES = {
+    "op6_decontamination": f"""
+WITH {_SHINGLES.format(t="documents", k="doc_id")}, {_SHINGLES.format(t="benchmark", k="item_id")},
+n AS (SELECT item_id, count(*) AS item_shingles FROM benchmark_shingles GROUP BY item_id),
+c AS (SELECT doc_id, item_id, count(*) AS shared FROM documents_shingles JOIN benchmark_shingles USING (s) GROUP BY ALL)
+SELECT doc_id, item_id, CAST(shared AS BIGINT) AS shared, CAST(item_shingles AS BIGINT) AS item_shingles FROM c JOIN n USING (item_id) WHERE 100 * shared >= 75 * item_shingles
+""",
     "op7_mixing": r"""
 WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size FROM documents),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
