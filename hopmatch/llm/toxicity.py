@@ -3,6 +3,7 @@ linear classifier trained on its posterior labels."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -15,16 +16,16 @@ from .common import in_batches, lowered, prefix_hash, span_hash, text_buffers
 #: Bytes of the word beginnings that pattern voters look at; a whole word counts as length 0.
 BEGINNINGS = (3, 4, 5, 6, 7, 8)
 #: Labelled rows (expected number) from which everything is learned: a documented bound.
-SAMPLE = 8000
+SAMPLE = 6000
 #: Terms kept as features, and voters of each kind.
 TERMS, VOTERS = 2048, 12
 #: Occurrences from which a term counts as frequent in a text.
 OFTEN = 3
 
 
-def doc_terms(data: np.ndarray, bounds: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, int]]:
-    """(row, term hash, length) of all words and word beginnings of many texts. A word is a run of ASCII letters and digits
-    and of non-ASCII characters; A-Z count as a-z."""
+def doc_terms(data: np.ndarray, bounds: np.ndarray, lengths: tuple[int, ...] = (0, *BEGINNINGS)) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(row, term hash) of all words (length 0) and word beginnings of many texts, length by length. A word is a run of
+    ASCII letters and digits and of non-ASCII characters; A-Z count as a-z."""
     data = lowered(data)
     inside = np.zeros(len(data) + 2, bool)
     inside[1:-1] = ((data >= 97) & (data <= 122)) | ((data >= 48) & (data <= 57)) | (data >= 128)
@@ -34,11 +35,41 @@ def doc_terms(data: np.ndarray, bounds: np.ndarray) -> list[tuple[np.ndarray, np
     ends = np.flatnonzero(inside[:-1] & (~inside[1:] | edge))
     row = np.searchsorted(bounds, starts, side="right") - 1
     prefix = prefix_hash(data.astype(np.uint64) + np.uint64(1))
-    out = [(row, span_hash(prefix, starts, ends), 0)]
-    for n in BEGINNINGS:
-        long = ends - starts > n
-        out.append((row[long], span_hash(prefix, starts[long], starts[long] + n) ^ np.uint64(n), n))
-    return out
+    for n in lengths:
+        if not n:
+            yield row, span_hash(prefix, starts, ends)
+        else:
+            long = ends - starts > n
+            yield row[long], span_hash(prefix, starts[long], starts[long] + n) ^ np.uint64(n)
+
+
+def _blocks(bounds: np.ndarray, most: int = 2 << 20) -> Iterator[tuple[int, int]]:
+    """Row ranges of about ``most`` bytes, so that working memory does not follow the sample."""
+    at, n = 0, len(bounds) - 1
+    while at < n:
+        end = max(at + 1, int(np.searchsorted(bounds, bounds[at] + most, side="right")) - 1)
+        yield at, end
+        at = end
+
+
+def _rows_with(data: np.ndarray, bounds: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (term, row) of one length, by term, and how often the row has it."""
+    terms, rows, counts = [], [], []
+    for a, b in _blocks(bounds):
+        for row, term in doc_terms(data[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a], (length,)):
+            order = np.lexsort((term, row))
+            row, term = row[order], term[order]
+            once = np.ones(len(term), bool)
+            once[1:] = (term[1:] != term[:-1]) | (row[1:] != row[:-1])
+            at = np.flatnonzero(once)
+            terms.append(term[at])
+            rows.append((row[at] + a).astype(np.int32))
+            counts.append(np.minimum(np.diff(np.append(at, len(term))), 255).astype(np.uint8))
+    if not terms:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.uint8)
+    term, row, count = np.concatenate(terms), np.concatenate(rows), np.concatenate(counts)
+    order = np.argsort(term, kind="stable")
+    return term[order], row[order], count[order]
 
 
 @dataclass
@@ -114,7 +145,7 @@ def _hits(data: np.ndarray, bounds: np.ndarray, terms: np.ndarray) -> tuple[np.n
     maybe = np.zeros(1 << 20, bool)
     maybe[(terms >> np.uint64(44)).astype(np.int64)] = True
     found = []
-    for row, term, _ in doc_terms(data, bounds):
+    for row, term in doc_terms(data, bounds):
         some = np.flatnonzero(maybe[(term >> np.uint64(44)).astype(np.int64)])
         at = np.minimum(np.searchsorted(terms, term[some]), len(terms) - 1)
         same = terms[at] == term[some]
@@ -132,15 +163,10 @@ def fit(texts: pa.Array, toxic: np.ndarray) -> Model:
         share = bad / n if n else 0.0
         return Model(np.zeros(0, np.uint64), np.zeros((0, 2)), float(np.log((share + 1e-9) / (1 - share + 1e-9))))
     picked = []
-    for row, term, length in doc_terms(data, bounds):
-        order = np.lexsort((row, term))
-        row, term = row[order], term[order]
-        once = np.ones(len(term), bool)
-        once[1:] = (term[1:] != term[:-1]) | (row[1:] != row[:-1])
-        at = np.flatnonzero(once)
-        count = np.diff(np.append(at, len(term)))
+    for length in (0, *BEGINNINGS):
+        term, row, count = _rows_with(data, bounds, length)
         for often in (False, True):
-            some = at[count >= OFTEN] if often else at
+            some = count >= OFTEN if often else slice(None)
             r, t = row[some], term[some]
             first = np.flatnonzero(np.concatenate([[True], t[1:] != t[:-1]])) if len(t) else np.zeros(0, int)
             if not len(first):
@@ -157,7 +183,8 @@ def fit(texts: pa.Array, toxic: np.ndarray) -> Model:
     column = np.full((len(terms), 2), -1)
     for k, (_, t, often, _) in enumerate(picked):
         column[place[t], int(often)] = k
-    row, term, often = _hits(data, bounds, terms)
+    found = [(r + a, t, o) for a, b in _blocks(bounds) for r, t, o in [_hits(data[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a], terms)]]
+    row, term, often = (np.concatenate(x) for x in zip(*found, strict=True))
     x = np.zeros((n, len(picked) + 1), np.float32)
     x[row, column[term, 0]] = 1
     x[row[often], column[term[often], 1]] = 1
