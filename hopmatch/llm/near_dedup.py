@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import in_batches, lowered, materialise, mix, shingle_hashes, text_buffers, word_hashes, words_of
@@ -20,8 +20,8 @@ HALF, ROWS = 17, 3
 AGREE = 4
 #: Ids or pairs (16 bytes each) up to which a table is sent to every task; beyond, it is joined by a shuffle.
 BROADCAST_ROWS = 2_000_000
-#: Members from which a table's bucket is split by further keys before pairs are formed.
-CROWDED = 48
+#: Further rounds of heads, and heads of a bucket in each of them.
+ROUNDS, HEADS = 4, 3
 
 _random = np.random.default_rng(20240229)
 MULTIPLIERS = _random.integers(1, 1 << 63, 2 * HALF * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -99,11 +99,47 @@ def _confirmed(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     return both.filter(100 * same.cast("long") >= PERCENT * union.cast("long")).select("u", "v").distinct()
 
 
-def _likely(pairs: DataFrame, signed: DataFrame) -> DataFrame:
-    """Pairs whose set sizes allow the similarity and that share enough keys."""
-    one, two = (signed.select(F.col("doc_id").alias(x), F.col("n").alias(f"n{x}"), F.concat("a", "b").alias(f"k{x}")) for x in "uv")
-    agree = F.size(F.filter(F.zip_with("ku", "kv", lambda x, y: x == y), lambda x: x))
-    return pairs.join(one, "u").join(two, "v").filter((100 * F.least("nu", "nv") >= PERCENT * F.greatest("nu", "nv")) & (agree >= AGREE)).select("u", "v")
+#: Key bytes in a word (seven, so that sums stay positive); fixed values: the low seven bits and the top bit of each.
+LANES = 7
+LOW7, TOP = 0x007F7F7F7F7F7F7F, 0x0080808080808080
+
+
+def _sketched(signed: DataFrame) -> DataFrame:
+    """doc_id, n and a byte of each key, LANES in a word."""
+    keys = F.concat("a", "b")
+    words = []
+    for at in range(0, 2 * HALF, LANES):
+        word = F.lit(0).cast("long")
+        for k in range(at, min(at + LANES, 2 * HALF)):
+            word = word.bitwiseOR(F.shiftleft(F.get(keys, F.lit(k)).bitwiseAND(F.lit(255).cast("long")), 8 * (k - at)))
+        words.append(word)
+    return signed.select("doc_id", "n", *[w.alias(f"s{k}") for k, w in enumerate(words)])
+
+
+SKETCH = [f"s{k}" for k in range(-(-2 * HALF // LANES))]
+
+
+def _agree(one: str, two: str) -> Column:
+    """Keys whose bytes are equal: zero bytes of the exclusive or, counted without a loop. The padding of the last word is
+    always equal and taken off."""
+    total = F.lit(2 * HALF - LANES * len(SKETCH))
+    for s in SKETCH:
+        x = F.col(f"{one}.{s}").bitwiseXOR(F.col(f"{two}.{s}"))
+        low = F.lit(LOW7).cast("long")
+        some = (x.bitwiseAND(low) + low).bitwiseOR(x).bitwiseOR(low)
+        total = total + F.bit_count(F.bitwise_not(some).bitwiseAND(F.lit(TOP).cast("long")))
+    return total
+
+
+def _alike(one: str, two: str) -> Column:
+    """Sizes that allow the similarity, and enough equal keys."""
+    n, m = F.col(f"{one}.n"), F.col(f"{two}.n")
+    return (100 * F.least(n, m) >= PERCENT * F.greatest(n, m)) & (_agree(one, two) >= AGREE)
+
+
+def _likely(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
+    both = pairs.alias("p").join(sketches.alias("x"), F.col("p.u") == F.col("x.doc_id")).join(sketches.alias("y"), F.col("p.v") == F.col("y.doc_id"))
+    return both.filter(_alike("x", "y")).select("p.u", "p.v")
 
 
 def _repeated(rows: DataFrame, key: str, ident: str) -> DataFrame:
@@ -112,6 +148,10 @@ def _repeated(rows: DataFrame, key: str, ident: str) -> DataFrame:
     return rows.join(keys, key)
 
 
+def _ordered(rows: DataFrame) -> DataFrame:
+    return rows.select(F.least("doc_id", "head").alias("u"), F.greatest("doc_id", "head").alias("v")).distinct()
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """Components of near duplicates among ``docs`` (doc_id, text): doc_id, n_shingles, component_id, kept.
 
@@ -133,23 +173,28 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     first = F.struct(F.xxhash64("doc_id", F.lit(5)).alias("order"), "doc_id")
     heads = tables.groupBy("key").agg(F.min(first).alias("lo"), F.max(first).alias("hi")).filter("lo <> hi").select("key", F.col("lo.doc_id").alias("head"))
     buckets = materialise(tables.join(heads, "key"), "buckets")
-    stars = materialise(_likely(buckets.filter("doc_id <> head").select(F.least("doc_id", "head").alias("u"), F.greatest("doc_id", "head").alias("v")).distinct(), reps), "star-pairs")
-    links = materialise(_confirmed(docs, stars), "star-links")
-    known = materialise(connected_components(links), "star-components")
-    placed = buckets.select("key", "doc_id").join(known.withColumnRenamed("id", "doc_id"), "doc_id", "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
-    crowded = open_.groupBy("key").count().filter(F.col("count") > CROWDED).select("key", F.col("count").alias("whole"))
-    calm = open_.join(crowded.select("key"), "key", "left_anti")
-    split = open_.join(crowded, "key").join(reps.select("doc_id", F.concat("a", "b").alias("more")), "doc_id")
-    split = split.select("doc_id", "component", "key", "whole", F.explode("more").alias("x")).select(F.xxhash64("key", "x").alias("key"), "doc_id", "component", "whole")
-    # the two keys that the bucket's own key is made of do not split it
-    sizes = split.groupBy("key").agg(F.count("*").alias("size"), F.min("whole").alias("of"), F.min("component").alias("lo"), F.max("component").alias("hi"))
-    split = split.join(sizes.filter("lo <> hi and size < of").select("key"), "key")
-    rest = calm.unionByName(split.select(*calm.columns))
-    pairs = rest.alias("p").join(rest.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")))
-    pairs = pairs.select(F.least("p.doc_id", "q.doc_id").alias("u"), F.greatest("p.doc_id", "q.doc_id").alias("v")).distinct()
-    pairs = materialise(_likely(pairs.join(stars, ["u", "v"], "left_anti"), reps), "cross-pairs")
-    more = _confirmed(docs, pairs)
+    sketches = materialise(_sketched(reps), "sketches")
+    seen = materialise(_likely(_ordered(buckets.filter("doc_id <> head")), sketches), "star-pairs")
+    links = materialise(_confirmed(docs, seen), "star-links")
+    open_ = buckets.select("key", "doc_id")
+    for turn in range(ROUNDS + 1):
+        known = materialise(connected_components(links), "star-components").withColumnRenamed("id", "doc_id")
+        placed = open_.select("key", "doc_id").join(known, "doc_id", "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
+        if turn == ROUNDS:
+            break
+        order = [F.min(F.struct(F.xxhash64("doc_id", F.lit(100 * turn + h)).alias("order"), "doc_id", "component")).alias(f"h{h}") for h in range(HEADS)]
+        heads = open_.groupBy("key").agg(*order).select("key", F.explode(F.array(*[f"h{h}" for h in range(HEADS)])).alias("h")).select("key", F.col("h.doc_id").alias("head"), F.col("h.component").alias("of")).distinct()
+        pairs = _ordered(open_.join(heads, "key").filter("component <> of"))
+        pairs = materialise(_likely(pairs.join(seen, ["u", "v"], "left_anti"), sketches), "star-pairs")
+        more = materialise(_confirmed(docs, pairs), "star-links")
+        links, seen = links.unionByName(more), seen.unionByName(pairs)
+        if more.isEmpty():
+            break
+    rest = open_.join(sketches, "doc_id")
+    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q")
+    pairs = rest.alias("p").join(rest.alias("q"), near).select(F.least("p.doc_id", "q.doc_id").alias("u"), F.greatest("p.doc_id", "q.doc_id").alias("v")).distinct()
+    more = _confirmed(docs, materialise(pairs.join(seen, ["u", "v"], "left_anti"), "cross-pairs"))
     final = connected_components(links.unionByName(more)).select(F.col("id").alias("class"), "component")
     of = signed.select("doc_id", "n", "f1", "f2").join(classes, ["f1", "f2", "n"], "left").join(final, "class", "left")
     component = F.coalesce("component", "class", "doc_id")
