@@ -203,3 +203,180 @@ add(
     _iso_vs_match,
     f"WITH i AS ({iso_sql(S.copurchase(), P.CHAIN3)}), m AS ({sqlgen.match_sql(S.copurchase(), P.CHAIN3)}) SELECT method, pnode, count(*) AS n FROM (SELECT DISTINCT 'isomorphism' AS method, pnode, vid FROM ({_UNPIVOT}) UNION ALL SELECT 'relation', pnode, vid FROM m) GROUP BY method, pnode",
 )
+
+
+# maintenance
+from .operators import maintain, metrics, updates  # noqa: E402
+from .operators.incremental import MatchState  # noqa: E402
+
+_OLD, _WIDE = S.copurchase(0.05)[1], S.copurchase(0.03)[1]
+_DEL = lambda n: f"SELECT src, dst FROM ({_OLD}) ORDER BY (src * 131 + dst * 17) % 10007, src, dst LIMIT {n}"
+_INS = lambda n: f"SELECT src, dst FROM (SELECT * FROM ({_WIDE}) EXCEPT SELECT * FROM ({_OLD})) ORDER BY (src * 31 + dst) % 10007, src, dst LIMIT {n}"
+
+
+def _new_sql(gone: int, more: int) -> str:
+    return f"SELECT src, dst FROM ({_OLD}) EXCEPT SELECT src, dst FROM ({_DEL(gone)}) UNION ALL SELECT src, dst FROM ({_INS(more)})"
+
+
+def _delta(s: SparkSession, d: str, gone: int, more: int) -> tuple[DataGraph, DataFrame]:
+    g = B.copurchase(s, d, 0.05).prepared()
+    fresh = B.copurchase(s, d, 0.03).edges.join(g.edges, ["src", "dst"], "left_anti")
+    delta = updates.deletions(g.edges, gone).unionByName(updates.insertions(fresh, more))
+    return g, delta.select(F.lit(1).cast("long").alias("seq"), "op", "src", "dst")
+
+
+def _noisy(s: SparkSession, d: str) -> DataFrame:
+    """Repeats, no-ops, and an edge that goes and comes back."""
+    g, delta = _delta(s, d, 20, 20)
+    twice = delta.withColumn("seq", F.lit(2).cast("long"))
+    back = delta.filter("op = '-' and src % 3 = 0").select(F.lit(3).cast("long").alias("seq"), F.lit("+").alias("op"), "src", "dst")
+    missing = delta.filter("op = '+'").select(F.lit(4).cast("long").alias("seq"), F.lit("-").alias("op"), (F.col("src") + 1_000_000).alias("src"), "dst")
+    return updates.normalize(delta.unionByName(twice).unionByName(back).unionByName(missing), g.edges)
+
+
+add("delta_normalize", _noisy, f"SELECT '-' AS op, src, dst FROM ({_DEL(20)}) WHERE src % 3 <> 0 UNION ALL SELECT '+', src, dst FROM ({_INS(20)})")
+add("gen_updates", lambda s, d: _delta(s, d, 15, 25)[1].select("op", "src", "dst"), f"SELECT '-' AS op, src, dst FROM ({_DEL(15)}) UNION ALL SELECT '+', src, dst FROM ({_INS(25)})")
+
+
+def _aff1(gone: int, more: int) -> tuple[Query, str]:
+    def query(s: SparkSession, d: str) -> DataFrame:
+        g, delta = _delta(s, d, gone, more)
+        return maintain.maintain(distance.bounded(g.edges, 3), g.edges, updates.normalize(delta, g.edges), 3).changed
+
+    sql = f"SELECT coalesce(a.src, b.src) AS src, coalesce(a.dst, b.dst) AS dst, a.dist AS old_dist, b.dist AS new_dist FROM ({sqlgen.distances_sql(_OLD, 3)}) a FULL JOIN ({sqlgen.distances_sql(_new_sql(gone, more), 3)}) b ON a.src = b.src AND a.dst = b.dst WHERE a.dist IS DISTINCT FROM b.dist"
+    return query, sql
+
+
+add("aff1_delete", *_aff1(1, 0))
+add("aff1_insert", *_aff1(0, 1))
+add("aff1_batch", *_aff1(60, 60))
+
+
+def _endpoints(s: SparkSession, d: str) -> DataFrame:
+    return maintain.affected_endpoints(_aff1(5, 5)[0](s, d))
+
+
+_AFF = _aff1(5, 5)[1]
+add("aff1_endpoints", _endpoints, f"WITH c AS ({_AFF}) SELECT DISTINCT src AS vid, 'source' AS side FROM c UNION ALL SELECT DISTINCT dst, 'sink' FROM c")
+
+
+def _repair(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 60, 60)
+    return maintain.repair_sources(distance.bounded(g.edges, 3), g.edges, updates.normalize(delta, g.edges), g.vertices.filter("vid % 10 = 0"), 3)
+
+
+add("aff1_sources", _repair, f"SELECT * FROM ({_aff1(60, 60)[1]}) WHERE src % 10 = 0")
+
+
+def _inc(gone: int, more: int, pattern: Pattern) -> tuple[Query, str]:
+    def query(s: SparkSession, d: str) -> DataFrame:
+        g, delta = _delta(s, d, gone, more)
+        return MatchState.start(g, pattern).apply(delta).after.relation()
+
+    return query, sqlgen.match_sql((S.copurchase()[0], _new_sql(gone, more)), pattern)
+
+
+add("inc_delete", *_inc(1, 0, P.V2))
+add("inc_insert", *_inc(0, 1, P.V2))
+add("inc_batch", *_inc(80, 80, P.V2))
+add("inc_delete_only", *_inc(150, 0, P.V2))
+add("inc_insert_only", *_inc(0, 150, P.V2))
+add("inc_cyclic_reseed", *_inc(40, 2000, P.V1))
+
+
+def _revive(s: SparkSession, d: str) -> DataFrame:
+    """No match at first; the raw state lets it come back."""
+    g, delta = _delta(s, d, 0, 5000)
+    update = MatchState.start(g, P.V1).apply(delta)
+    return update.before.relation().withColumn("at", F.lit("before")).unionByName(update.after.relation().withColumn("at", F.lit("after")))
+
+
+add("inc_revive", _revive, f"SELECT pnode, vid, 'before' AS at FROM ({sqlgen.match_sql((S.copurchase()[0], _OLD), P.V1)}) UNION ALL SELECT pnode, vid, 'after' FROM ({sqlgen.match_sql((S.copurchase()[0], _new_sql(0, 5000)), P.V1)})")
+_RAW = lambda e: f"SELECT pnode, vid FROM ({sqlgen.match_sql((S.copurchase()[0], e), P.V2, raw=True)})"
+
+
+def _match_delta(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 80, 80)
+    return MatchState.start(g, P.V2).apply(delta).match_delta()
+
+
+add("inc_match_delta", _match_delta, f"SELECT '+' AS op, * FROM ({_RAW(_new_sql(80, 80))} EXCEPT {_RAW(_OLD)}) UNION ALL SELECT '-', * FROM ({_RAW(_OLD)} EXCEPT {_RAW(_new_sql(80, 80))})")
+_W1, _W2 = "ts < TIMESTAMP '2024-01-30'", "ts >= TIMESTAMP '2024-01-02' AND ts < TIMESTAMP '2024-01-31'"
+
+
+def _slide(s: SparkSession, d: str) -> DataFrame:
+    """Edges of days 1-29, then of days 2-30: what expires is deleted, what arrives is inserted."""
+    g = B.handoff(s, d, 60)
+    old, new = (B.handoffs(B.read(s, d, "events").filter(w.replace("TIMESTAMP", "TIMESTAMP_NTZ")), 60) for w in (_W1, _W2))
+    delta = old.join(new, ["src", "dst"], "left_anti").select(F.lit("-").alias("op"), "src", "dst").unionByName(new.join(old, ["src", "dst"], "left_anti").select(F.lit("+").alias("op"), "src", "dst"))
+    return MatchState.start(g.with_edges(old), P.H1).apply(delta.select(F.lit(1).cast("long").alias("seq"), "op", "src", "dst")).after.relation()
+
+
+add("inc_window_slide", _slide, sqlgen.match_sql((S.handoff(60)[0], S.handoff_edges(60, _W2)), P.H1))
+
+# measures
+add("m_per_pnode", lambda s, d: metrics.matches_per_pnode(match(B.copurchase(s, d), P.V2, "frontier").relation(), P.V2), f"SELECT round(count(*) / 4, 6) AS matches_per_pnode FROM ({sqlgen.match_sql(S.copurchase(), P.V2)})")
+add("m_distinct", lambda s, d: metrics.distinct_matches(match(B.copurchase(s, d), P.V3, "frontier").relation()), f"SELECT count(*) AS distinct_matches FROM ({sqlgen.match_sql(S.copurchase(), P.V3)})")
+
+
+def _affected(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 80, 80)
+    return metrics.affected(MatchState.start(g, P.V2).apply(delta)).filter("measure <> 'relevant'")
+
+
+_VIS = lambda e: f"SELECT pnode, vid FROM ({sqlgen.match_sql((S.copurchase()[0], e), P.V2)})"
+_N1 = f"(SELECT count(*) FROM ({_aff1(80, 80)[1]}))"
+_N2 = lambda f: f"((SELECT count(*) FROM ({f(_OLD)} EXCEPT {f(_new_sql(80, 80))})) + (SELECT count(*) FROM ({f(_new_sql(80, 80))} EXCEPT {f(_OLD)})))"
+add("m_aff_sizes", _affected, f"SELECT 'aff1' AS measure, CAST({_N1} AS BIGINT) AS n UNION ALL SELECT 'aff2', CAST({_N2(_VIS)} AS BIGINT) UNION ALL SELECT 'aff2_raw', CAST({_N2(_RAW)} AS BIGINT) UNION ALL SELECT 'total', CAST({_N1} + {_N2(_VIS)} AS BIGINT)")
+
+
+def _relevant(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 80, 80)
+    return metrics.affected(MatchState.start(g, P.V2).apply(delta)).filter("measure = 'relevant'")
+
+
+_CROSS = " OR ".join(f"(c.src IN (SELECT vid FROM cand WHERE pnode = '{e.tail}') AND c.dst IN (SELECT vid FROM cand WHERE pnode = '{e.head}') AND coalesce(old_dist <= {e.hi}, FALSE) <> coalesce(new_dist <= {e.hi}, FALSE))" for e in P.V2.edges)
+add("m_aff_relevant", _relevant, f"WITH c AS ({_aff1(80, 80)[1]}), cand AS ({_cand_sql(S.copurchase(), P.V2)}) SELECT 'relevant' AS measure, count(*) AS n FROM c WHERE {_CROSS}")
+
+
+def _vary_edges(s: SparkSession, d: str) -> DataFrame:
+    g, out = B.copurchase(s, d, 0.03).prepared(), None
+    for n, p in enumerate(_GROWN):
+        one = match(g, p, "frontier").relation().agg(F.lit(n).alias("added"), F.count("*").alias("matches"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+from .model import PatternEdge  # noqa: E402
+
+_EXTRA = (PatternEdge("p4", "p7", 1), PatternEdge("p5", "p7", 1), PatternEdge("p4", "p5", 2), PatternEdge("p5", "p6", 1))
+_GROWN = [P.V2.with_edges(*_EXTRA[:n]) for n in range(5)]
+add("m_vary_edges", _vary_edges, " UNION ALL ".join(f"SELECT {n} AS added, count(*) AS matches FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})" for n, p in enumerate(_GROWN)))
+
+
+def _vary_k(s: SparkSession, d: str) -> DataFrame:
+    g, out = B.doctrail(s, d).prepared(), None
+    from .plans.lineage import materialise
+
+    index = materialise(distance.bounded(g.edges, 8), "shared-index")
+    for k in (3, 6, 8):
+        one = match(g, P.k_sweep(k), index=index).relation().agg(F.lit(k).alias("k"), F.count("*").alias("matches"), F.count(F.when(F.col("pnode") == "n0", 1)).alias("head_matches"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+add("m_vary_k", _vary_k, " UNION ALL ".join(f"SELECT {k} AS k, count(*) AS matches, count(*) FILTER (pnode = 'n0') AS head_matches FROM ({sqlgen.match_sql(S.doctrail(), P.k_sweep(k))})" for k in (3, 6, 8)))
+_TEN = [P.CHAIN3, P.TRIANGLE, P.PLAIN, P.V1.uniform(1), P.V2.uniform(1), P.V3]
+
+
+def _failed(s: SparkSession, d: str) -> DataFrame:
+    """Of some patterns at bound 1: those without an embedding, and those without a match."""
+    g, out = B.copurchase(s, d).prepared(), None
+    for k, p in enumerate(_TEN):
+        iso = isomorphism.isomorphisms(g, p).limit(1).agg((F.count("*") == 0).alias("failed")).select(F.lit(k).alias("pattern"), F.lit("isomorphism").alias("method"), "failed")
+        rel = match(g, p, "frontier" if p.is_dag else "support").raw.agg((F.countDistinct("pnode") < len(p.nodes)).alias("failed")).select(F.lit(k).alias("pattern"), F.lit("relation").alias("method"), "failed")
+        out = iso.unionByName(rel) if out is None else out.unionByName(iso).unionByName(rel)
+    return out
+
+
+add("m_failed_patterns", _failed, " UNION ALL ".join(f"SELECT {k} AS pattern, 'isomorphism' AS method, count(*) = 0 AS failed FROM ({iso_sql(S.copurchase(), p)}) UNION ALL SELECT {k}, 'relation', count(DISTINCT pnode) < {len(p.nodes)} FROM ({sqlgen.match_sql(S.copurchase(), p, raw=True)})" for k, p in enumerate(_TEN)))
