@@ -380,3 +380,178 @@ def _failed(s: SparkSession, d: str) -> DataFrame:
 
 
 add("m_failed_patterns", _failed, " UNION ALL ".join(f"SELECT {k} AS pattern, 'isomorphism' AS method, count(*) = 0 AS failed FROM ({iso_sql(S.copurchase(), p)}) UNION ALL SELECT {k}, 'relation', count(DISTINCT pnode) < {len(p.nodes)} FROM ({sqlgen.match_sql(S.copurchase(), p, raw=True)})" for k, p in enumerate(_TEN)))
+
+
+# operators around the methods
+from pyspark.sql import Window  # noqa: E402
+
+from .operators import relational  # noqa: E402
+from .operators.generate import generate_pattern  # noqa: E402
+from .operators.reach import ReachLabels  # noqa: E402
+from .plans import pattern_text  # noqa: E402
+from .streaming import stream  # noqa: E402
+
+_MATCH = sqlgen.match_sql(S.copurchase(), P.V2)
+
+
+def _matched_parts(s: SparkSession, d: str) -> DataFrame:
+    g = B.copurchase(s, d)
+    return match(g, P.V2, "frontier").relation().join(g.vertices, "vid")
+
+
+def _asof(s: SparkSession, d: str) -> DataFrame:
+    """Of every error, the value of its user's latest purchase."""
+    e = B.read(s, d, "events").withColumn("us", F.unix_micros(F.col("ts").cast("timestamp")))
+    left = e.filter("event_type = 'error'").select("event_id", "user_id", "us")
+    right = e.filter("event_type = 'purchase'").select("user_id", "us", F.round(F.col("value") * 100).cast("long").alias("cents"))
+    return relational.asof_join(left, right, "user_id", "us", "cents")
+
+
+add("op_asof_attr", _asof, "SELECT l.event_id, l.user_id, epoch_us(l.ts) AS us, r.cents FROM (SELECT * FROM events WHERE event_type = 'error') l ASOF LEFT JOIN (SELECT user_id, ts, CAST(round(value * 100) AS BIGINT) AS cents FROM events WHERE event_type = 'purchase') r ON l.user_id = r.user_id AND l.ts >= r.ts")
+
+
+def _interval(s: SparkSession, d: str) -> DataFrame:
+    """Events within ten minutes after a sign-up."""
+    e = B.read(s, d, "events").select("event_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    spans = e.filter("event_type = 'signup'").select(F.col("event_id").alias("signup_id"), F.col("us").alias("start_us"), (F.col("us") + 600_000_000).alias("end_us"))
+    return relational.interval_join(e.filter("event_type = 'purchase'").select("event_id", "us"), spans, "us", "start_us", "end_us", 600_000_000).select("event_id", "signup_id")
+
+
+add("op_interval_join", _interval, "SELECT p.event_id, s.event_id AS signup_id FROM events p JOIN events s ON epoch_us(p.ts) >= epoch_us(s.ts) AND epoch_us(p.ts) < epoch_us(s.ts) + 600000000 WHERE p.event_type = 'purchase' AND s.event_type = 'signup'")
+_PARTS = f"(SELECT m.pnode, p.* FROM ({_MATCH}) m JOIN part p ON m.vid = p.p_partkey)"
+add("op_cube_matches", lambda s, d: _matched_parts(s, d).cube("pnode", "p_type").agg(F.count("*").alias("n")), f"SELECT pnode, p_type, count(*) AS n FROM {_PARTS} GROUP BY CUBE (pnode, p_type)")
+add("op_rollup_matches", lambda s, d: _matched_parts(s, d).rollup("pnode", "p_brand").agg(F.count("*").alias("n"), F.max("p_size").alias("largest")), f"SELECT pnode, p_brand, count(*) AS n, max(p_size) AS largest FROM {_PARTS} GROUP BY ROLLUP (pnode, p_brand)")
+
+
+def _sets(s: SparkSession, d: str) -> DataFrame:
+    _matched_parts(s, d).createOrReplaceTempView("matched_parts")
+    return s.sql("SELECT pnode, p_brand, count(*) AS n FROM matched_parts GROUP BY GROUPING SETS ((pnode), (p_brand), ())")
+
+
+add("op_grouping_sets", _sets, f"SELECT pnode, p_brand, count(*) AS n FROM {_PARTS} GROUP BY GROUPING SETS ((pnode), (p_brand), ())")
+add("op_pivot_sizes", lambda s, d: _matched_parts(s, d).groupBy("p_brand").pivot("pnode", [n.name for n in P.V2.nodes]).agg(F.count(F.lit(1))).na.fill(0), f"SELECT p_brand, {', '.join(f'count(*) FILTER (pnode = {chr(39)}{n.name}{chr(39)}) AS {n.name}' for n in P.V2.nodes)} FROM {_PARTS} GROUP BY p_brand")
+_OUT = "(SELECT src, count(*) AS out_degree FROM e GROUP BY src)"
+add("op_topk", lambda s, d: B.copurchase(s, d).edges.groupBy("src").agg(F.count("*").alias("out_degree")).orderBy(F.col("out_degree").desc(), "src").limit(10), f"WITH e AS ({S.copurchase()[1]}) SELECT src, out_degree FROM {_OUT} ORDER BY out_degree DESC, src LIMIT 10")
+
+
+def _ranks(s: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("p_brand").orderBy(F.col("p_retailprice").desc(), "vid")
+    return B.copurchase(s, d).vertices.select("vid", F.row_number().over(w).alias("row"), F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"), F.ntile(4).over(w).alias("quarter"), F.lag("vid").over(w).alias("above"))
+
+
+add("op_window_rank", _ranks, "SELECT p_partkey AS vid, row_number() OVER w AS row, rank() OVER w AS rank, dense_rank() OVER w AS dense, ntile(4) OVER w AS quarter, lag(p_partkey) OVER w AS above FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey)")
+
+
+def _ranges(s: SparkSession, d: str) -> DataFrame:
+    e = B.read(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    w = Window.partitionBy("user_id").orderBy("us")
+    return e.select("event_id", F.count("*").over(w.rangeBetween(-3_600_000_000, 0)).alias("last_hour"), F.count("*").over(w.rowsBetween(-2, 0)).alias("last_three"))
+
+
+add("op_window_range", _ranges, "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS last_three FROM events")
+
+
+def _set_ops(s: SparkSession, d: str) -> DataFrame:
+    a, b = B.copurchase(s, d, 0.05).edges, B.copurchase(s, d, 0.03).edges
+    parts = [("both", a.intersect(b)), ("new", b.exceptAll(a)), ("either", a.union(b).distinct())]
+    out = None
+    for name, df in parts:
+        one = df.agg(F.lit(name).alias("part"), F.count("*").alias("n"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+add("op_set_ops", _set_ops, f"SELECT 'both' AS part, count(*) AS n FROM (SELECT * FROM ({_OLD}) INTERSECT SELECT * FROM ({_WIDE})) UNION ALL SELECT 'new', count(*) FROM (SELECT * FROM ({_WIDE}) EXCEPT ALL SELECT * FROM ({_OLD})) UNION ALL SELECT 'either', count(*) FROM (SELECT * FROM ({_OLD}) UNION SELECT * FROM ({_WIDE}))")
+
+
+def _semi_anti(s: SparkSession, d: str) -> DataFrame:
+    g = B.copurchase(s, d, 0.07)
+    ends = g.edges.select(F.col("src").alias("vid"))
+    return g.vertices.join(ends, "vid", "left_semi").select("vid", F.lit("source").alias("kind")).unionByName(g.vertices.join(ends, "vid", "left_anti").select("vid", F.lit("sink").alias("kind")))
+
+
+add("op_semi_anti", _semi_anti, f"SELECT p_partkey AS vid, CASE WHEN p_partkey IN (SELECT src FROM ({S.copurchase(0.07)[1]})) THEN 'source' ELSE 'sink' END AS kind FROM part")
+add("op_json_props", lambda s, d: B.read(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")).groupBy("k").agg(F.count("*").alias("n")), "SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1")
+add("op_string_url", lambda s, d: B.read(s, d, "pages").select("page_id", F.lower(F.regexp_extract("url", r"^https?://([^/]+)", 1)).alias("host"), F.size(F.split("url", "/")).cast("long").alias("parts"), F.length("url").cast("long").alias("len")), "SELECT page_id, lower(regexp_extract(url, '^https?://([^/]+)', 1)) AS host, len(string_split(url, '/')) AS parts, length(url) AS len FROM pages")
+add("op_date_parts", lambda s, d: B.read(s, d, "orders").select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.month("o_orderdate").cast("long").alias("m"), F.datediff(F.lit("2001-01-01").cast("date"), F.col("o_orderdate").cast("date")).cast("long").alias("age")), "SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, date_diff('day', CAST(o_orderdate AS DATE), DATE '2001-01-01') AS age FROM orders")
+
+
+def _array_labels(s: SparkSession, d: str) -> DataFrame:
+    """Pairs of sources and targets of the sparse graph that labels join; checked against plain reachability."""
+    g = B.copurchase(s, d, 0.07)
+    ids = g.vertices.filter("p_brand = 'Brand#7'").select(F.col("vid").alias("x")).join(g.edges.select(F.col("src").alias("x")), "x", "left_semi")
+    heads = g.vertices.filter("p_type = 'LARGE'").select(F.col("vid").alias("y"))
+    return ReachLabels.build(g).reaches(ids.crossJoin(F.broadcast(heads)))
+
+
+add("op_array_labels", _array_labels, sqlgen.distances_sql(S.copurchase(0.07)[1], 60, "SELECT src AS x, dst AS y FROM m WHERE src IN (SELECT p_partkey FROM part WHERE p_brand = 'Brand#7') AND dst IN (SELECT p_partkey FROM part WHERE p_type = 'LARGE')"))
+
+
+def _map_attrs(s: SparkSession, d: str) -> DataFrame:
+    """Attributes as a map, addressed by name with a declared type."""
+    parts = B.read(s, d, "part").select(F.col("p_partkey").alias("vid"), F.map_from_arrays(F.array(F.lit("size"), F.lit("brand")), F.array(F.col("p_size").cast("string"), F.col("p_brand"))).alias("attrs"))
+    return parts.filter(F.element_at("attrs", "size").cast("int") < 5).select("vid", F.element_at("attrs", "brand").alias("brand"))
+
+
+add("op_map_attrs", _map_attrs, "SELECT p_partkey AS vid, p_brand AS brand FROM part WHERE p_size < 5")
+add("op_approx_distinct", lambda s, d: B.read(s, d, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts")))
+
+
+def _recursive(s: SparkSession, d: str) -> DataFrame:
+    B.geo(s, d, 2).edges.createOrReplaceTempView("geo_edges")
+    return s.sql("WITH RECURSIVE r(vid, hops) AS (SELECT CAST(0 AS BIGINT), 0 UNION ALL SELECT dst, hops + 1 FROM r JOIN geo_edges ON vid = src WHERE hops < 4) SELECT vid, min(hops) AS hops FROM r GROUP BY vid")
+
+
+add("op_recursive_sql", _recursive, f"WITH RECURSIVE e AS ({S.geo(2)[1]}), r(vid, hops) AS (SELECT 0::BIGINT, 0 UNION ALL SELECT dst, hops + 1 FROM r JOIN e ON vid = src WHERE hops < 4) SELECT vid, min(hops) AS hops FROM r GROUP BY vid")
+
+
+def _udtf(s: SparkSession, d: str) -> DataFrame:
+    """Edges of a pattern text as a table function in SQL."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="tail string, head string, hi int")
+    class PatternEdges:
+        def eval(self, text: str):
+            for e in pattern_text.parse(text).edges:
+                yield e.tail, e.head, e.hi
+
+    s.udtf.register("pattern_edges", PatternEdges)
+    return s.sql("SELECT * FROM pattern_edges('node a; node b where x > 1; edge a -> b within 3; edge b -> a any')")
+
+
+add("op_udtf_pattern", _udtf, "SELECT 'a' AS tail, 'b' AS head, 3 AS hi UNION ALL SELECT 'b', 'a', NULL")
+add("op_hop_neighbors", lambda s, d: (lambda g: distance.set_frontier(g.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst")), g.vertices.filter("vid = 7").select("vid"), 3))(B.copurchase(s, d)), sqlgen.distances_sql(S.copurchase()[1], 3, "SELECT dst AS vid, dist AS d FROM m WHERE src = 7"))
+
+
+def _generated(s: SparkSession, d: str) -> DataFrame:
+    g = B.copurchase(s, d, 0.03).prepared()
+    rows = [(seed, pattern_text.render(generate_pattern(g, 4, 4, 3, seed=seed))) for seed in (1, 2)]
+    return s.createDataFrame(rows, "seed int, pattern string")
+
+
+add("gen_pattern", _generated)
+add("gen_graph", lambda s, d: B.synth(s, 20000, 40000, 2000).edges.agg(F.count("*").alias("edges"), F.countDistinct("src").alias("sources")), f"SELECT count(*) AS edges, count(DISTINCT src) AS sources FROM ({S.synth(20000, 40000, 2000)[1]})")
+
+# streams (complete mode closes every window; append mode drops what the watermark has passed)
+_events = lambda s, d: stream.event_stream(s, f"{d}/events.parque[t]")
+add("st_tumbling", lambda s, d: stream.run_to_table(stream.tumbling(_events(s, d)), "complete"), "SELECT epoch_us(time_bucket(INTERVAL 1 DAY, ts)) AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL")
+add("st_sliding", lambda s, d: stream.run_to_table(stream.sliding(_events(s, d)), "complete"), "SELECT epoch_us(time_bucket(INTERVAL 1 DAY, ts) - to_days(k::INTEGER)) AS start_us, count(*) AS n FROM events, range(2) t(k) GROUP BY ALL")
+add(
+    "st_session",
+    lambda s, d: stream.run_to_table(stream.sessions(_events(s, d)), "complete"),
+    "SELECT user_id, epoch_us(min(ts)) AS start_us, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 10 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, k",
+)
+add("st_late_drop", lambda s, d: stream.run_to_table(stream.tumbling(_events(s, d))), "SELECT epoch_us(b) AS start_us, event_type, count(*) AS n FROM (SELECT *, time_bucket(INTERVAL 1 DAY, ts) AS b FROM events) WHERE b + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE GROUP BY ALL")
+
+
+def _streamed_match(s: SparkSession, d: str) -> DataFrame:
+    from .plans.lineage import shared_dir
+
+    g, delta = _delta(s, d, 30, 30)
+    where = f"{shared_dir(s)}/hopmatch/delta-{id(delta)}"
+    delta.coalesce(1).write.mode("overwrite").parquet(where)
+    rows = s.readStream.schema("seq long, op string, src long, dst long").parquet(where)
+    return stream.maintain_matches(rows, MatchState.start(g, P.V2)).relation()
+
+
+add("st_incremental_match", _streamed_match, sqlgen.match_sql((S.copurchase()[0], _new_sql(30, 30)), P.V2))

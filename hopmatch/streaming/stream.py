@@ -15,7 +15,7 @@ EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, valu
 
 
 def event_stream(spark: SparkSession, path: str, late: str = "10 minutes") -> DataFrame:
-    """A file stream of events with a watermark."""
+    """A file stream of events with a watermark (``path``: a folder, or a glob of files)."""
     rows = spark.readStream.schema(EVENTS).parquet(path)
     return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
 
