@@ -19,9 +19,9 @@ HALF, ROWS = 17, 3
 #: Keys of both collections that a true pair shares at least (14 of 34 are expected at 0.75; fewer than 4: 3e-5).
 AGREE = 4
 #: Ids or pairs (16 bytes each) up to which a table is sent to every task; beyond, it is joined by a shuffle.
-BROADCAST_ROWS = 2_000_000
+BROADCAST_ROWS = 500_000
 #: Further rounds of heads, and heads of a bucket in each of them.
-ROUNDS, HEADS = 4, 3
+ROUNDS, HEADS = 2, 6
 
 _random = np.random.default_rng(20240229)
 MULTIPLIERS = _random.integers(1, 1 << 63, 2 * HALF * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -48,7 +48,7 @@ def signatures(docs: DataFrame) -> DataFrame:
     """Of every row: size and fingerprint (128 bits) of its shingle set and its keys in both collections."""
 
     def sign(batches):
-        for batch in in_batches(batches, 2 << 20):
+        for batch in in_batches(batches, 1 << 20):
             sets, cuts = shingle_sets(batch.column("text"))
             sizes = np.diff(cuts)
             full = np.flatnonzero(sizes)
@@ -79,7 +79,7 @@ def _sets_of(docs: DataFrame, ids: DataFrame, rows: int) -> DataFrame:
     """doc_id and shingle set of the wanted rows; one row for each id."""
 
     def sets(batches):
-        for batch in in_batches(batches, 2 << 20):
+        for batch in in_batches(batches, 1 << 20):
             hashes, cuts = shingle_sets(batch.column("text"))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.ListArray.from_arrays(pa.array(cuts.astype(np.int32)), pa.array(hashes.view(np.int64)))], ["doc_id", "shingles"])
 
@@ -169,17 +169,17 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     reps = materialise(full.join(classes.select(F.col("class").alias("doc_id"), "f1", "f2", "n"), ["doc_id", "f1", "f2", "n"], "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "n", "a", "b"), "representatives")
     shared = [_repeated(reps.select("doc_id", F.explode(x).alias("key")), "key", "doc_id").select("doc_id").distinct() for x in ("a", "b")]
     some = reps.join(shared[0], "doc_id", "left_semi").join(shared[1], "doc_id", "left_semi")
-    tables = some.select("doc_id", F.posexplode("a").alias("i", "x"), "b").select("doc_id", "x", F.explode("b").alias("y")).select("doc_id", F.xxhash64("x", "y").alias("key"))
+    tables = some.select("doc_id", F.posexplode("a").alias("i", "x"), "b").select("doc_id", "i", "x", F.posexplode("b").alias("j", "y")).select("doc_id", F.xxhash64("x", "y").alias("key"), (F.col("i") * HALF + F.col("j")).alias("table"))
     first = F.struct(F.xxhash64("doc_id", F.lit(5)).alias("order"), "doc_id")
     heads = tables.groupBy("key").agg(F.min(first).alias("lo"), F.max(first).alias("hi")).filter("lo <> hi").select("key", F.col("lo.doc_id").alias("head"))
     buckets = materialise(tables.join(heads, "key"), "buckets")
     sketches = materialise(_sketched(reps), "sketches")
     seen = materialise(_likely(_ordered(buckets.filter("doc_id <> head")), sketches), "star-pairs")
     links = materialise(_confirmed(docs, seen), "star-links")
-    open_ = buckets.select("key", "doc_id")
+    open_ = buckets.select("key", "doc_id", "table")
     for turn in range(ROUNDS + 1):
         known = materialise(connected_components(links), "star-components").withColumnRenamed("id", "doc_id")
-        placed = open_.select("key", "doc_id").join(known, "doc_id", "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        placed = open_.select("key", "doc_id", "table").join(known, "doc_id", "left").select("key", "doc_id", "table", F.coalesce("component", "doc_id").alias("component"))
         open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
         if turn == ROUNDS:
             break
@@ -191,8 +191,11 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         links, seen = links.unionByName(more), seen.unionByName(pairs)
         if more.isEmpty():
             break
-    rest = open_.join(sketches, "doc_id")
-    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q")
+    short = [F.transform(x, lambda k: k.bitwiseAND(F.lit(0x7FFFFFFF).cast("long")).cast("int")).alias(x) for x in ("a", "b")]
+    rest = open_.join(sketches, "doc_id").join(reps.select("doc_id", *short), "doc_id")
+    # a pair shares many buckets: it is formed in that of its first equal key of either collection alone
+    first = [F.array_position(F.zip_with(f"p.{x}", f"q.{x}", lambda k, m: k == m), True) - 1 for x in ("a", "b")]
+    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q") & (first[0] * HALF + first[1] == F.col("p.table"))
     pairs = rest.alias("p").join(rest.alias("q"), near).select(F.least("p.doc_id", "q.doc_id").alias("u"), F.greatest("p.doc_id", "q.doc_id").alias("v")).distinct()
     more = _confirmed(docs, materialise(pairs.join(seen, ["u", "v"], "left_anti"), "cross-pairs"))
     final = connected_components(links.unionByName(more)).select(F.col("id").alias("class"), "component")
