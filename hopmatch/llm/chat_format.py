@@ -6,6 +6,7 @@ import hashlib
 import re
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -23,13 +24,17 @@ _escape = re.compile(f"(?={_any_control})(.)", re.S)
 _unescape = re.compile("|".join(f"(?<={re.escape(c[0])})\\\\(?=\\\\*{re.escape(c[1:])})" for c in CONTROLS))
 
 
+@lru_cache(maxsize=4096)
 def escape(text: str) -> str:
-    """Put a backslash after the first character of every control string (or control string so escaped already)."""
+    """Put a backslash after the first character of every control string (or control string so escaped already). Kept for
+    a while, as a template renders a turn again with every later one; texts with no first character of any go at once."""
+    if "<" not in text and "[" not in text:
+        return text
     return _escape.sub(lambda m: m[1] + "\\", text)
 
 
 def unescape(text: str) -> str:
-    return _unescape.sub("", text)
+    return _unescape.sub("", text) if "\\" in text else text
 
 
 def turn_template(turns: list[Turn]) -> str:
