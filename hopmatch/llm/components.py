@@ -9,15 +9,23 @@ from .common import materialise
 
 
 
+def _settled(now: DataFrame) -> bool:
+    """Whether the links are stars: every child has one parent, and no parent is a child. One pre-aggregated pass."""
+    ends = now.select(F.col("u").alias("id"), F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(now.select(F.col("v").alias("id"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    nodes = ends.groupBy("id").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    return nodes.filter("up > 1 or (up = 1 and down = 1)").agg(F.count("*")).first()[0] == 0
+
+
 def connected_components(edges: DataFrame, rounds: int = 50) -> DataFrame:
     """id and component (the least id reachable) of every end of the links (u, v).
 
-    Each round hooks every node's greater neighbours, then its lesser ones, onto the least id around it, until nothing
-    moves: the links are then stars. Minima are pre-aggregated and only joined back, so a node with very many links is no
-    group that one task would hold. Self links and repeated links do no harm; no links, no rows."""
+    Each round hooks every node's greater neighbours, then its lesser ones, onto the least id around it, until the links are
+    stars. Minima are pre-aggregated and only joined back, so a node with very many links is no group that one task would
+    hold. Self links and repeated links do no harm; no links, no rows."""
     now = materialise(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u <> v").distinct(), "links")
-    mark = None
     for _ in range(rounds):
+        if _settled(now):
+            break
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
@@ -25,9 +33,6 @@ def connected_components(edges: DataFrame, rounds: int = 50) -> DataFrame:
         hooked = large.join(least, "u")
         small = hooked.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
         now = materialise(small.filter("u <> v").distinct(), "links")
-        was, mark = mark, now.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")), F.lit(0))).first()
-        if mark == was:
-            break
     else:
         raise RuntimeError("components did not settle")
     return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct())

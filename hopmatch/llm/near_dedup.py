@@ -178,7 +178,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     links = materialise(_confirmed(docs, seen), "star-links")
     open_ = buckets.select("key", "doc_id", "table")
     for turn in range(ROUNDS + 1):
-        known = materialise(connected_components(links), "star-components").withColumnRenamed("id", "doc_id")
+        stars = materialise(connected_components(links), "star-components")
+        known = stars.withColumnRenamed("id", "doc_id")
         placed = open_.select("key", "doc_id", "table").join(known, "doc_id", "left").select("key", "doc_id", "table", F.coalesce("component", "doc_id").alias("component"))
         open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
         if turn == ROUNDS:
@@ -188,7 +189,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         pairs = _ordered(open_.join(heads, "key").filter("component <> of"))
         pairs = materialise(_likely(pairs.join(seen, ["u", "v"], "left_anti"), sketches), "star-pairs")
         more = materialise(_confirmed(docs, pairs), "star-links")
-        links, seen = links.unionByName(more), seen.unionByName(pairs)
+        # the stars stand for all links so far
+        links, seen = stars.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(more), seen.unionByName(pairs)
         if more.isEmpty():
             break
     short = [F.transform(x, lambda k: k.bitwiseAND(F.lit(0x7FFFFFFF).cast("long")).cast("int")).alias(x) for x in ("a", "b")]
