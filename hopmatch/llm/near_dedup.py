@@ -20,8 +20,9 @@ HALF, ROWS = 17, 3
 AGREE = 4
 #: Ids or pairs (16 bytes each) up to which a table is sent to every task; beyond, it is joined by a shuffle.
 BROADCAST_ROWS = 500_000
-#: Further rounds of heads, and heads of a bucket in each of them.
-ROUNDS, HEADS = 2, 6
+#: Further rounds of heads, and heads of a bucket in each of them. They only spare the last join work: a second round would
+#: close less than 3 % of the buckets that the first leaves open.
+ROUNDS, HEADS = 1, 6
 
 _random = np.random.default_rng(20240229)
 MULTIPLIERS = _random.integers(1, 1 << 63, 2 * HALF * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
