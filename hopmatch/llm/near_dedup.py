@@ -196,9 +196,10 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             break
     short = [F.transform(x, lambda k: k.bitwiseAND(F.lit(0x7FFFFFFF).cast("long")).cast("int")).alias(x) for x in ("a", "b")]
     rest = open_.join(sketches, "doc_id").join(reps.select("doc_id", *short), "doc_id")
-    # a pair shares many buckets: it is formed in that of its first equal key of either collection alone
+    # a pair shares many buckets: it is formed in that of its first equal key of either collection alone. Both sides have the
+    # same columns, so that one shuffle serves both
     first = [F.array_position(F.zip_with(f"p.{x}", f"q.{x}", lambda k, m: k == m), True) - 1 for x in ("a", "b")]
-    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q") & (first[0] * HALF + first[1] == F.col("p.table"))
+    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.table") == F.col("q.table")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q") & (first[0] * HALF + first[1] == F.col("p.table"))
     pairs = rest.alias("p").join(rest.alias("q"), near).select(F.least("p.doc_id", "q.doc_id").alias("u"), F.greatest("p.doc_id", "q.doc_id").alias("v")).distinct()
     more = _confirmed(docs, materialise(pairs.join(seen, ["u", "v"], "left_anti"), "cross-pairs"))
     final = connected_components(links.unionByName(more)).select(F.col("id").alias("class"), "component")
