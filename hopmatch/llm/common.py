@@ -87,10 +87,15 @@ def powers(base: int, n: int) -> np.ndarray:
     return have[:n]
 
 
-def prefix_hash(units: np.ndarray) -> np.ndarray:
-    """Prefix sums of units[i] * BASE**i; ``span_hash`` turns a difference into the hash of a span."""
+def prefix_hash(units: np.ndarray, plus: int = 0) -> np.ndarray:
+    """Prefix sums of (units[i] + plus) * BASE**i; ``span_hash`` turns a difference into the hash of a span. Works in place:
+    a very long text costs eight bytes a unit, not several copies of that."""
     out = np.zeros(len(units) + 1, np.uint64)
-    np.cumsum(units * powers(BASE, len(units)), out=out[1:])
+    own = out[1:]
+    own[:] = units
+    own += np.uint64(plus)
+    own *= powers(BASE, len(units))
+    np.cumsum(own, out=own)
     return out
 
 
@@ -116,7 +121,7 @@ def lowered(data: np.ndarray) -> np.ndarray:
 
 
 def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    prefix = prefix_hash(data.astype(np.uint64) + np.uint64(1))
+    prefix = prefix_hash(data, 1)
     return span_hash(prefix, starts, ends)
 
 
