@@ -20,8 +20,8 @@ HALF, ROWS = 17, 3
 AGREE = 4
 #: Ids or pairs (16 bytes each) up to which a table is sent to every task; beyond, it is joined by a shuffle.
 BROADCAST_ROWS = 500_000
-#: Further rounds of heads, and heads of a bucket in each of them. They only spare the last join work: a second round would
-#: close less than 3 % of the buckets that the first leaves open.
+#: Further rounds of heads, and heads of a bucket in each of them. They only spare the last join work: a second round
+#: closed 0.1 to 2.4 % of the rows that the first left open; what that does to the last join is not measured.
 ROUNDS, HEADS = 1, 6
 
 _random = np.random.default_rng(20240229)
