@@ -268,6 +268,15 @@ def _repair(s: SparkSession, d: str) -> DataFrame:
 add("aff1_sources", _repair, f"SELECT * FROM ({_aff1(60, 60)[1]}) WHERE src % 10 = 0")
 
 
+def _repair_all(s: SparkSession, d: str) -> DataFrame:
+    """The same repair for every source."""
+    g, delta = _delta(s, d, 60, 60)
+    return maintain.repair_sources(distance.bounded(g.edges, 3), g.edges, updates.normalize(delta, g.edges), g.vertices, 3)
+
+
+add("aff1_all_sources", _repair_all, _aff1(60, 60)[1])
+
+
 def _inc(gone: int, more: int, pattern: Pattern) -> tuple[Query, str]:
     def query(s: SparkSession, d: str) -> DataFrame:
         g, delta = _delta(s, d, gone, more)
