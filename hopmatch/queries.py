@@ -79,6 +79,9 @@ add(
     lambda s, d: distance.bounded(B.copurchase(s, d, 0.07).edges, None).groupBy("src").agg(F.count("*").alias("reached")),
     sqlgen.distances_sql(S.copurchase(0.07)[1], 40, "SELECT src, count(*) AS reached FROM m GROUP BY src"),
 )
+# where most pairs are reachable; the SQL would list each pair once for each length of a walk, so tests hold these against a search in Python
+add("dist_all_pairs_dense", lambda s, d: distance.all_pairs(B.copurchase(s, d, 0.03)))
+add("dist_reachability_dense", lambda s, d: distance.bounded(B.copurchase(s, d, 0.03).edges, None).groupBy("src").agg(F.count("*").alias("reached")))
 add(
     "dist_set_frontier",
     lambda s, d: (lambda g: distance.set_frontier(g.edges, g.vertices.filter("p_brand = 'Brand#7'").select("vid"), 4))(B.copurchase(s, d)),
@@ -117,6 +120,7 @@ _WORKLOADS: dict[str, tuple[Callable[[SparkSession, str], DataGraph], tuple[str,
     "match_coloured": (B.trade, S.trade(), P.COLOURED, "support"),
     "match_hop_range": (B.copurchase, S.copurchase(), P.RANGE, "support"),
     "match_v1_matrix": (lambda s, d: B.copurchase(s, d, 0.07), S.copurchase(0.07), P.V1, "matrix"),
+    "match_v1_matrix_dense": (lambda s, d: B.copurchase(s, d, 0.03), S.copurchase(0.03), P.V1, "matrix"),
     "match_v1_search": (lambda s, d: B.copurchase(s, d, 0.03), S.copurchase(0.03), P.V1, "search"),
     "match_v1_labels": (lambda s, d: B.copurchase(s, d, 0.03), S.copurchase(0.03), P.V1, "labels"),
     "match_v1_support": (lambda s, d: B.copurchase(s, d, 0.03), S.copurchase(0.03), P.V1, "support"),

@@ -3,15 +3,21 @@
 import duckdb
 
 from hopmatch.queries import QUERIES, SQL
+from hopmatch.sources import graph_sql as S
 
 DIR = "/root/testdata/sf0.001"
 
 
-def same_as_sql(spark, name):
-    """Rows of a query, which must be those of its SQL."""
+def tables():
     c = duckdb.connect()
     for t in ("part", "lineitem"):
         c.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{DIR}/{t}.parquet')")
+    return c
+
+
+def same_as_sql(spark, name):
+    """Rows of a query, which must be those of its SQL."""
+    c = tables()
     want = c.execute(SQL[name]).fetchall()
     got = QUERIES[name](spark, DIR).select(*[x[0] for x in c.description]).collect()
     assert sorted(map(repr, map(tuple, got))) == sorted(map(repr, want))
@@ -21,3 +27,25 @@ def same_as_sql(spark, name):
 def test_repair_of_every_source(spark):
     assert SQL["aff1_all_sources"] == SQL["aff1_batch"]
     assert {r[0] % 10 for r in same_as_sql(spark, "aff1_all_sources")} == set(range(10))
+
+
+def test_matrix_strategy_has_matches(spark):
+    assert SQL["match_v1_matrix_dense"] == SQL["match_v1_search"]
+    assert len(same_as_sql(spark, "match_v1_matrix_dense")) == 7
+
+
+def test_all_pairs_where_most_are_reachable(spark):
+    out = {}
+    for a, b in tables().execute(S.copurchase(0.03)[1]).fetchall():
+        out.setdefault(a, set()).add(b)
+    want = set()
+    for v in out:
+        seen, front, d = {}, {v}, 0
+        while front:
+            d += 1
+            front = {w for x in front for w in out.get(x, ())} - seen.keys()
+            seen |= dict.fromkeys(front, d)
+        want |= {(v, w, d) for w, d in seen.items()}
+    assert {tuple(r) for r in QUERIES["dist_all_pairs_dense"](spark, DIR).select("src", "dst", "dist").collect()} == want
+    reached = {r["src"]: r["reached"] for r in QUERIES["dist_reachability_dense"](spark, DIR).collect()}
+    assert reached == {v: sum(a == v for a, *_ in want) for v in out} and 2 * len(want) > len(out) ** 2
