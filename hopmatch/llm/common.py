@@ -39,6 +39,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def with_rows(df: DataFrame, ident: str) -> tuple[DataFrame, bool]:
+    """``df`` with a column ``_row`` that names each row, and whether rows had to be numbered. An id that is in every row and
+    never repeated is that name; otherwise the rows are numbered, and written so that the numbers stay."""
+    own = df.withColumn("_row", F.col(ident).cast("long"))
+    # one row an id, so that a frequent id is pre-aggregated
+    ids = own.groupBy("_row").agg(F.count("*").alias("n"))
+    if ids.filter("n > 1 or _row is null").isEmpty():
+        return own, False
+    return materialise(df.withColumn("_row", F.monotonically_increasing_id()), "rows"), True
+
+
 def word_count(text: Column) -> Column:
     """Words of a text, as a native expression: word starts are counted, so nothing is split."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")

@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_batches, lowered, materialise, mix, shingle_hashes, text_buffers, word_hashes, words_of
+from .common import in_batches, lowered, materialise, mix, shingle_hashes, text_buffers, with_rows, word_hashes, words_of
 from .near_dedup import SHINGLE, _sent, _sets_of, shingle_sets
 
 #: Least share (per cent) of an item's shingles that a contaminated document contains.
@@ -88,17 +88,13 @@ class Windows:
         return np.concatenate([r for r, _ in found]), np.concatenate([k for _, k in found])
 
 
-def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """doc_id, item_id, shared, item_shingles of every document that contains PERCENT or more of an item's shingles.
-
-    Items are partitioned by size; long documents are searched in overlapping windows of the size class, so that a short
-    item is never diluted. Candidates are verified on the documents' full shingle sets. Null or empty texts, and items
-    without words, are in no pair; repeated rows give one pair; either table empty: no pairs."""
+def _leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """doc_id, item_id, shared, item_shingles, where both ids name one row each."""
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
     def index(batches):
         for batch in batches:
-            rows = [{"item_id": i, "item_shingles": n, "size": size, "keys": keys} for i, (n, size, keys) in zip(batch.column("item_id").to_pylist(), item_keys(batch.column("text")), strict=True) if n and i is not None]
+            rows = [{"item_id": i, "item_shingles": n, "size": size, "keys": keys} for i, (n, size, keys) in zip(batch.column("item_id").to_pylist(), item_keys(batch.column("text")), strict=True) if n]
             yield pa.RecordBatch.from_pylist(rows, pa.schema([("item_id", pa.int64()), ("item_shingles", pa.int64()), ("size", pa.int32()), ("keys", pa.list_(pa.int64()))]))
 
     indexed = items.select(F.col("item_id").cast("long").alias("item_id"), "text").mapInArrow(index, "item_id long, item_shingles long, size int, keys array<long>")
@@ -119,7 +115,7 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
             row, key = windows.keys(batch.column("text"))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(row)), pa.array(key.view(np.int64))], ["doc_id", "key"])
 
-    hits = slim.filter("doc_id is not null").mapInArrow(search, "doc_id long, key long").distinct()
+    hits = slim.mapInArrow(search, "doc_id long, key long").distinct()
     keyed = indexed.select("item_id", F.explode("keys").alias("key"))
     pairs = materialise(hits.join(keyed, "key").select("doc_id", "item_id").distinct(), "leak-candidates")
     rows = pairs.count()
@@ -136,7 +132,29 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     return both.filter(f"100 * shared >= {PERCENT} * item_shingles and item_shingles > 0").distinct()
 
 
+def _named(df: DataFrame, ident: str) -> DataFrame:
+    return df.select(F.col("_row").alias(ident), "text")
+
+
+def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """doc_id, item_id, shared, item_shingles of every document that contains PERCENT or more of an item's shingles.
+
+    Items are partitioned by size; long documents are searched in overlapping windows of the size class, so that a short
+    item is never diluted. Candidates are verified on the documents' full shingle sets. Null or empty texts, and items
+    without words, are in no pair; repeated rows give one pair; either table empty: no pairs. Every row is judged by itself:
+    one whose id is null gives pairs with a null, and rows of one id with different texts give the pairs of each."""
+    (own, many_docs), (asked, many_items) = with_rows(docs.select("doc_id", "text"), "doc_id"), with_rows(items.select("item_id", "text"), "item_id")
+    found = _leaks(_named(own, "doc_id"), _named(asked, "item_id"))
+    for rows, numbered, ident in ((own, many_docs, "doc_id"), (asked, many_items, "item_id")):
+        if numbered:
+            back = rows.select(F.col("_row").alias("named"), F.col(ident).cast("long").alias("own_id"))
+            found = found.join(back, F.col(ident) == F.col("named")).withColumn(ident, F.col("own_id")).drop("named", "own_id")
+    return found.distinct() if many_docs or many_items else found
+
+
 def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """``docs`` without the rows that contain an item."""
-    leaked = materialise(contaminated(docs, items).select("doc_id").distinct(), "leaked")
-    return docs.join(_sent(leaked, leaked.count()), "doc_id", "left_anti").select(*docs.columns)
+    """``docs`` without the rows that contain an item. Null and repeated ids are judged row by row, on either side."""
+    (own, _), (asked, _) = with_rows(docs, "doc_id"), with_rows(items.select("item_id", "text"), "item_id")
+    leaked = _leaks(_named(own, "doc_id"), _named(asked, "item_id")).select(F.col("doc_id").alias("_row")).distinct()
+    leaked = materialise(leaked, "leaked")
+    return own.join(_sent(leaked, leaked.count()), "_row", "left_anti").select(*docs.columns)

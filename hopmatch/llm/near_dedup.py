@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_batches, lowered, materialise, mix, shingle_hashes, text_buffers, word_hashes, words_of
+from .common import in_batches, lowered, materialise, mix, shingle_hashes, text_buffers, with_rows, word_hashes, words_of
 from .components import connected_components
 
 #: Words of a shingle; least similarity in per cent.
@@ -209,9 +209,14 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def keep_one_of_each(docs: DataFrame) -> DataFrame:
-    """``docs`` without the rows that are near duplicates of an earlier id; the first row of each group stays."""
-    result = materialise(near_duplicates(docs), "components")
-    gone = result.filter(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(_sent(gone, gone.count()), "doc_id", "left_anti").select(*docs.columns)
-
-
+    """``docs`` without the rows that are near duplicates of an earlier id; the first row of each group stays. Rows with
+    equal ids are judged by their own texts, and so are rows with a null id, which come last in their group."""
+    own, numbered = with_rows(docs, "doc_id")
+    result = materialise(near_duplicates(own.select(F.col("_row").alias("doc_id"), "text")), "components").withColumnRenamed("doc_id", "_row")
+    if numbered:
+        place = F.struct(F.col("doc_id").isNull(), F.col("doc_id").cast("long"), F.col("_row"))
+        firsts = result.join(own.select("_row", "doc_id"), "_row").groupBy("component_id").agg(F.min_by("_row", place).alias("_row"))
+        gone = materialise(result.join(firsts, "_row", "left_anti").select("_row"), "later-rows")
+    else:
+        gone = result.filter(~F.col("kept")).select("_row").distinct()
+    return own.join(_sent(gone, gone.count()), "_row", "left_anti").select(*docs.columns)
