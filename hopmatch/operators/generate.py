@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import random
 
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Atom, DataGraph, Pattern, PatternEdge, PatternNode
@@ -16,7 +17,9 @@ def generate_pattern(graph: DataGraph, nodes: int, edges: int, k: int, spread: i
     Tree phase: from a base vertex, each new node is witnessed by a vertex within the new edge's bound of an earlier
     witness, and its condition is drawn from what that vertex is; so the tree always matches. Extra edges then join random
     nodes and may break the match. ``bound_policy``: ``upto`` draws bounds from k - spread..k, ``around`` from
-    k - spread..k + spread. Only the neighbourhood of one witness at a time is collected, and at most 200 vertices of it."""
+    k - spread..k + spread. The base is drawn from all vertices with an out-edge, a witness from the whole neighbourhood
+    within its bound (no bound: from all that can be reached): each time the vertex with the least hash under a drawn seed,
+    so the driver gets one vertex, whatever the number to choose from."""
     dice = random.Random(seed)
     attributes = attributes or tuple(c for c in graph.vertices.columns if c != "vid")
     out = graph.plain_edges()
@@ -35,17 +38,31 @@ def generate_pattern(graph: DataGraph, nodes: int, edges: int, k: int, spread: i
             atoms.append(Atom(a, "=" if isinstance(v, str | bool) else dice.choice(("<=", ">=")), v))
         return tuple(atoms)
 
-    busy = [r["src"] for r in out.groupBy("src").agg(F.count("*").alias("d")).orderBy(F.col("d").desc(), "src").limit(200).collect()]
-    witness = [dice.choice(busy)]
+    def drawn(vids: DataFrame) -> int | None:
+        """One of the vertices ``vids`` (vid), each as likely."""
+        order = F.struct(F.xxhash64("vid", F.lit(dice.getrandbits(62))).alias("order"), "vid")
+        least = vids.agg(F.min(order).alias("least")).first()["least"]
+        return None if least is None else least["vid"]
+
+    back = out.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+
+    def neighbourhood(vid: int, hops: int | None) -> DataFrame:
+        start = graph.spark.createDataFrame([(vid,)], "vid long")
+        if hops is None:
+            return distance.bounded(out, None, start).select(F.col("dst").alias("vid"))
+        return distance.set_frontier(back, start, hops).select("vid")
+
+    base = drawn(out.select(F.col("src").alias("vid")))
+    if base is None:
+        raise ValueError("a graph without edges has no base vertex")
+    witness = [base]
     tree: list[PatternEdge] = []
     for i in range(1, nodes):
         for _ in range(20):
             parent, b = dice.randrange(i), bound()
-            start = graph.spark.createDataFrame([(witness[parent],)], "vid long")
-            near = distance.set_frontier(out.select(F.col("dst").alias("src"), F.col("src").alias("dst")), start, b or k)
-            found = [r["vid"] for r in near.filter(~F.col("vid").isin(witness)).orderBy("vid").limit(200).collect()]
-            if found:
-                witness.append(dice.choice(found))
+            found = drawn(neighbourhood(witness[parent], b).filter(~F.col("vid").isin(witness)))
+            if found is not None:
+                witness.append(found)
                 tree.append(PatternEdge(f"u{parent}", f"u{i}", b))
                 break
         else:

@@ -1,7 +1,9 @@
 """Queries and operators that do the whole job, where an earlier version did a part of it."""
 
 import duckdb
+from fixtures import graph
 
+from hopmatch.operators.generate import generate_pattern
 from hopmatch.queries import QUERIES, SQL
 from hopmatch.sources import graph_sql as S
 
@@ -49,3 +51,19 @@ def test_all_pairs_where_most_are_reachable(spark):
     assert {tuple(r) for r in QUERIES["dist_all_pairs_dense"](spark, DIR).select("src", "dst", "dist").collect()} == want
     reached = {r["src"]: r["reached"] for r in QUERIES["dist_reachability_dense"](spark, DIR).collect()}
     assert reached == {v: sum(a == v for a, *_ in want) for v in out} and 2 * len(want) > len(out) ** 2
+
+
+def test_generated_patterns_use_every_vertex(spark):
+    # 200 hubs, and 600 vertices of one out-edge
+    edges = [(v, w) for v in range(200) for w in (v + 1, v + 2)] + [(v, 0) for v in range(1000, 1600)]
+    g = graph(spark, {v: (str(v), 0) for v in [*range(202), *range(1000, 1600)]}, edges)
+    bases = {int(generate_pattern(g, 1, 0, 1, seed=s, attributes=("kind",)).nodes[0].atoms[0].value) for s in range(8)}
+    assert len(bases) > 4 and max(bases) >= 1000
+    # one vertex with 400 neighbours: those of greater ids are drawn too
+    star = graph(spark, {v: (str(v), 0) for v in range(401)}, [(0, v) for v in range(1, 401)])
+    leaves = {int(generate_pattern(star, 2, 1, 1, spread=0, seed=s, attributes=("kind",)).nodes[1].atoms[0].value) for s in range(8)}
+    assert max(leaves) > 200
+    # no bound: a chain of 12, k = 1
+    chain = graph(spark, {v: (str(v), 0) for v in range(12)}, [(v, v + 1) for v in range(11)])
+    made = [generate_pattern(chain, 2, 1, 1, star=1.0, seed=s, attributes=("kind",)).nodes for s in range(4)]
+    assert max(int(b.atoms[0].value) - int(a.atoms[0].value) for a, b in made) > 1
