@@ -138,10 +138,34 @@ def recompute(edges: DataFrame, hops: int | None = None) -> DataFrame:
 
 
 def repair_sources(index: DataFrame, edges: DataFrame, net: DataFrame, sources: DataFrame, hops: int | None = None) -> DataFrame:
-    """Changed pairs of some sources only: each source's row is made consistent with one plus the best of its in-neighbours."""
+    """Changed pairs of some sources only: each source's row is made consistent with one plus the best of its in-neighbours.
+
+    Only ends of changed edges that the row reaches can be inconsistent at first. The inconsistent entries are settled by
+    the lesser of stored and derived distance, level by level: one stored too great takes the derived distance, one stored too
+    small is forgotten, and the entries behind it are looked at again. So each entry is settled twice at most."""
+    names = sources.select(F.col("vid").alias("src")).distinct()
     after = edges.select("src", "dst").join(net.filter("op = '-'").select("src", "dst"), ["src", "dst"], "left_anti").unionByName(net.filter("op = '+'").select("src", "dst"))
-    own = index.join(sources.select(F.col("vid").alias("src")).distinct(), "src", "left_semi").select("src", "dst", "dist")
-    return changes(own, distance.bounded(after, hops, sources))
+    step = materialise(after.select(F.col("src").alias("x"), F.col("dst").alias("y")).distinct(), "steps")
+    old = now = materialise(index.join(names, "src", "left_semi").select("src", "dst", "dist"), "rows")
+    ends = net.select(F.col("src").alias("x"), F.col("dst").alias("y"))
+    reached = now.select("src", F.col("dst").alias("x")).unionByName(names.select("src", F.col("src").alias("x")))
+    dirty = reached.join(ends, "x").select("src", F.col("y").alias("dst")).distinct()
+    while True:
+        # the source itself is at 0 as a tail: its own entry is the shortest cycle
+        tails = dirty.join(step.withColumnRenamed("y", "dst"), "dst").join(now.select("src", F.col("dst").alias("x"), F.col("dist").alias("dx")), ["src", "x"], "left")
+        derived = tails.groupBy("src", "dst").agg((F.min(F.when(F.col("x") == F.col("src"), 0).otherwise(F.col("dx"))) + 1).alias("best"))
+        if hops is not None:
+            derived = derived.filter(F.col("best") <= hops)
+        seen = dirty.join(derived, ["src", "dst"], "left").join(now, ["src", "dst"], "left").filter("not (best <=> dist)")
+        wrong = materialise(seen.select("src", "dst", "dist", "best", F.least("dist", "best").alias("level")), "inconsistent")
+        level = wrong.agg(F.min("level")).first()[0]
+        if level is None:
+            return changes(old, now)
+        here = wrong.filter(F.col("level") == level)
+        fits = here.filter("best is not null and (dist is null or best < dist)").select("src", "dst", F.col("best").cast("int").alias("dist"))
+        now = materialise(now.join(here.select("src", "dst"), ["src", "dst"], "left_anti").unionByName(fits), "rows")
+        behind = here.filter("src <> dst").select("src", F.col("dst").alias("x")).join(step, "x").select("src", F.col("y").alias("dst"))
+        dirty = materialise(wrong.select("src", "dst").unionByName(behind).distinct(), "dirty")
 
 
 def affected_endpoints(changed: DataFrame) -> DataFrame:

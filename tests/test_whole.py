@@ -1,8 +1,11 @@
 """Queries and operators that do the whole job, where an earlier version did a part of it."""
 
+import random
+
 import duckdb
 from fixtures import graph
 
+from hopmatch.operators import distance, maintain
 from hopmatch.operators.generate import generate_pattern
 from hopmatch.queries import QUERIES, SQL
 from hopmatch.sources import graph_sql as S
@@ -67,3 +70,16 @@ def test_generated_patterns_use_every_vertex(spark):
     chain = graph(spark, {v: (str(v), 0) for v in range(12)}, [(v, v + 1) for v in range(11)])
     made = [generate_pattern(chain, 2, 1, 1, star=1.0, seed=s, attributes=("kind",)).nodes for s in range(4)]
     assert max(int(b.atoms[0].value) - int(a.atoms[0].value) for a, b in made) > 1
+
+
+def test_repair_starts_from_the_old_rows(spark, monkeypatch):
+    dice = random.Random(5)
+    old = {(dice.randrange(9), dice.randrange(9)) for _ in range(16)}
+    gone, more = set(dice.sample(sorted(old), 4)), {(dice.randrange(9), dice.randrange(9)) for _ in range(5)} - old
+    frame = lambda pairs: spark.createDataFrame(sorted(pairs), "src long, dst long")
+    index, fresh = (distance.bounded(frame(e), None).cache() for e in (old, old - gone | more))
+    net = spark.createDataFrame([("-", *e) for e in sorted(gone)] + [("+", *e) for e in sorted(more)], "op string, src long, dst long")
+    want = {tuple(r) for r in maintain.changes(index, fresh).collect()}
+    monkeypatch.setattr(distance, "bounded", None)  # nothing is searched anew
+    got = maintain.repair_sources(index, frame(old), net, spark.createDataFrame([(v,) for v in range(9)], "vid long"))
+    assert {tuple(r) for r in got.collect()} == want
