@@ -12,9 +12,6 @@ from pyspark.sql import functions as F
 
 #: Fixed value: a word is a longest run of characters other than these ASCII white-space bytes.
 WORD = r"[^\x20\x09-\x0D]+"
-#: Odd multiplier of the rolling byte hash (arithmetic modulo 2**64, so it has an inverse).
-BASE = 0x9E3779B97F4A7C15 | 1
-INVERSE = pow(BASE, -1, 1 << 64)
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -79,40 +76,33 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-_powers: dict[int, np.ndarray] = {}
+#: Places in a word whose byte values are looked up; later places are computed.
+PLACES = 64
+PLACED = mix(np.arange(1, PLACES * 256 + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+#: Bytes that are hashed at once: a very long text costs no more memory beside it than this many do.
+STRIDE = 1 << 20
 
 
-def powers(base: int, n: int) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64; grown tables are kept while they are small."""
-    have = _powers.get(base)
-    if have is None or len(have) < n:
-        have = np.empty(max(n, 1024), np.uint64)
-        have[0] = 1
-        k = 1
-        while k < len(have):
-            m = min(k, len(have) - k)
-            have[k : k + m] = have[:m] * np.uint64(int(have[k - 1]) * base & (1 << 64) - 1)
-            k += m
-        if len(have) <= 1 << 23:
-            _powers[base] = have
-    return have[:n]
+def joined(left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Hash of two neighbouring spans from theirs. Not linear, so that no family of texts collides by construction."""
+    return mix(left * np.uint64(0xD6E8FEB86659FD93) + right)
 
 
-def prefix_hash(units: np.ndarray, plus: int = 0) -> np.ndarray:
-    """Prefix sums of (units[i] + plus) * BASE**i; ``span_hash`` turns a difference into the hash of a span. Works in place:
-    a very long text costs eight bytes a unit, not several copies of that."""
-    out = np.zeros(len(units) + 1, np.uint64)
-    own = out[1:]
-    own[:] = units
-    own += np.uint64(plus)
-    own *= powers(BASE, len(units))
-    np.cumsum(own, out=own)
-    return out
-
-
-def span_hash(prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """Hashes of the spans [start, end): equal unit sequences, equal hashes."""
-    return mix((prefix[end] - prefix[start]) * powers(INVERSE, len(prefix))[start])
+def window_hashes(units: np.ndarray, width: int) -> np.ndarray:
+    """Hash of units[i : i + width] for each i that has so many; spans of 1, 2, 4, ... units are joined pairwise."""
+    n = len(units) - width + 1
+    if n <= 0:
+        return np.zeros(0, np.uint64)
+    out, done, power, size = None, 0, units, 1
+    while True:
+        if width & size:
+            piece = power[done : done + n]
+            out = piece if out is None else joined(out, piece)
+            done += size
+        if 2 * size > width:
+            return out
+        power = joined(power[:-size], power[size:])
+        size *= 2
 
 
 def words_of(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -132,8 +122,21 @@ def lowered(data: np.ndarray) -> np.ndarray:
 
 
 def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    prefix = prefix_hash(data, 1)
-    return span_hash(prefix, starts, ends)
+    """Of each word the sum of a random value for each pair of place and byte, in strides of whole words."""
+    out = np.zeros(len(starts), np.uint64)
+    at = 0
+    while at < len(starts):
+        end = max(at + 1, int(np.searchsorted(ends, starts[at] + STRIDE, side="right")))
+        own, lengths = starts[at:end], ends[at:end] - starts[at:end]
+        first = np.cumsum(lengths) - lengths
+        place = np.arange(int(lengths.sum())) - np.repeat(first, lengths)
+        byte = data[place + np.repeat(own, lengths)]
+        value = PLACED[(np.minimum(place, PLACES - 1) << 8) + byte]
+        late = np.flatnonzero(place >= PLACES)
+        value[late] = mix(((place[late].astype(np.uint64) << np.uint64(8)) + byte[late] + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15))
+        out[at:end] = np.add.reduceat(value, first)
+        at = end
+    return mix(out)
 
 
 def shingle_hashes(words: np.ndarray, bounds: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -143,8 +146,15 @@ def shingle_hashes(words: np.ndarray, bounds: np.ndarray, size: int) -> tuple[np
     each = np.where(counts >= size, counts - size + 1, np.minimum(counts, 1))
     out = np.zeros(len(counts) + 1, np.int64)
     np.cumsum(each, out=out[1:])
+    hashes = np.zeros(out[-1], np.uint64)
+    full = np.repeat(counts >= size, each)
     at = np.arange(out[-1]) - np.repeat(out[:-1], each) + np.repeat(bounds[:-1], each)
-    return span_hash(prefix_hash(words), at, at + np.repeat(np.minimum(counts, size), each)), out
+    hashes[full] = window_hashes(words, size)[at[full]]
+    for few in range(1, size):
+        rows = np.flatnonzero(counts == few)
+        if len(rows):
+            hashes[out[rows]] = window_hashes(words, few)[bounds[rows]]
+    return hashes, out
 
 
 def in_batches(batches, most: int = 8 << 20, column: str = "text"):

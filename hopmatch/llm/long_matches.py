@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import in_batches, materialise, prefix_hash, span_hash, text_buffers, word_hashes, words_of
+from .common import in_batches, materialise, text_buffers, window_hashes, word_hashes, words_of
 from .near_dedup import _sent
 
 #: Perfect difference sets; the differences of their members give every residue modulo the period.
@@ -58,7 +58,7 @@ class Chunk:
     starts: np.ndarray
     ends: np.ndarray
     bounds: np.ndarray
-    prefix: np.ndarray
+    units: np.ndarray
     part: np.ndarray  # documents that take part: not copies of an earlier one
 
     @classmethod
@@ -71,7 +71,7 @@ class Chunk:
             units = word_hashes(data, starts, ends)
         else:
             starts, ends, bounds, units = cuts[:0], cuts[:0], cuts, data.astype(np.uint64) + np.uint64(1)
-        return cls(ids, data, cuts, starts, ends, bounds, prefix_hash(units), part)
+        return cls(ids, data, cuts, starts, ends, bounds, units, part)
 
     def owner(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.ids)), np.diff(self.bounds))
@@ -83,7 +83,7 @@ class Chunk:
         owner = self.owner()
         at = np.arange(len(owner))
         at = at[member[(at - self.bounds[owner]) % problem.period] & self.part[owner] & (at + problem.anchor <= self.bounds[owner + 1])]
-        return at, span_hash(self.prefix, at, at + problem.anchor)
+        return at, window_hashes(self.units, problem.anchor)[at]
 
     def candidates(self, problem: Problem, repeated: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Starts and digests of the windows that hold a repeated anchor (its position given)."""
@@ -94,7 +94,7 @@ class Chunk:
         np.add.at(step, repeated + 1, -1)
         at = np.flatnonzero(np.cumsum(step[:-1]) > 0)
         at = at[at + problem.length <= self.bounds[owner[at] + 1]]
-        return at, span_hash(self.prefix, at, at + problem.length)
+        return at, window_hashes(self.units, problem.length)[at]
 
 
 @dataclass

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import in_batches, lowered, prefix_hash, span_hash, text_buffers
+from .common import in_batches, lowered, text_buffers, word_hashes
 
 #: Bytes of the word beginnings that pattern voters look at; a whole word counts as length 0.
 BEGINNINGS = (3, 4, 5, 6, 7, 8)
@@ -34,13 +34,12 @@ def doc_terms(data: np.ndarray, bounds: np.ndarray, lengths: tuple[int, ...] = (
     starts = np.flatnonzero(inside[1:] & (~inside[:-1] | edge))
     ends = np.flatnonzero(inside[:-1] & (~inside[1:] | edge))
     row = np.searchsorted(bounds, starts, side="right") - 1
-    prefix = prefix_hash(data.astype(np.uint64) + np.uint64(1))
     for n in lengths:
         if not n:
-            yield row, span_hash(prefix, starts, ends)
+            yield row, word_hashes(data, starts, ends)
         else:
             long = ends - starts > n
-            yield row[long], span_hash(prefix, starts[long], starts[long] + n) ^ np.uint64(n)
+            yield row[long], word_hashes(data, starts[long], starts[long] + n) ^ np.uint64(n)
 
 
 def _blocks(bounds: np.ndarray, most: int = 2 << 20) -> Iterator[tuple[int, int]]:
