@@ -23,9 +23,15 @@ BROADCAST_ROWS = 500_000
 #: Further rounds of heads, and heads of a bucket in each of them. They only spare the last join work: a second round
 #: closed 0.1 to 2.4 % of the rows that the first left open; what that does to the last join is not measured.
 ROUNDS, HEADS = 1, 6
+#: Words of a parity map: bit h of it is the parity of the shingles whose digest ends in h, 64 * PARITY bits in all.
+PARITY = 16
+#: Rows of an open bucket from which it is split by keys of DEEP_ROWS minhashes in DEEP tables: two texts at similarity
+#: 0.6 meet there 0.5 times (13 times in the first tables), a pair at 0.75 is missed with a chance of 8e-4.
+CROWD, DEEP, DEEP_ROWS = 4096, 220, 12
 
 _random = np.random.default_rng(20240229)
 MULTIPLIERS = _random.integers(1, 1 << 63, 2 * HALF * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+DEEP_MULTIPLIERS = _random.integers(1, 1 << 63, DEEP * DEEP_ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def shingle_sets(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -42,7 +48,20 @@ def shingle_sets(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return hashes[once], np.concatenate([[0], np.cumsum(np.bincount(row[once], minlength=len(bounds) - 1))])
 
 
-SIGNED = "doc_id long, n long, f1 long, f2 long, a array<long>, b array<long>"
+def parity_maps(sets: np.ndarray, cuts: np.ndarray, most: int = 1024) -> np.ndarray:
+    """Of each row the parity map of its set. Where the maps of two sets differ, the sets do: the number of differing bits
+    is at most the size of the symmetric difference."""
+    bits, out = 64 * PARITY, []
+    for a in range(0, max(1, len(cuts) - 1), most):
+        b = min(a + most, len(cuts) - 1)
+        row = np.repeat(np.arange(b - a), np.diff(cuts[a : b + 1]))
+        place = row * bits + (sets[cuts[a] : cuts[b]] & np.uint64(bits - 1)).astype(np.int64)
+        odd = np.bincount(place, minlength=(b - a) * bits).astype(np.uint8) & 1
+        out.append(np.packbits(odd.reshape(b - a, bits), axis=1).view(np.int64))
+    return np.concatenate(out)
+
+
+SIGNED = "doc_id long, n long, f1 long, f2 long, a array<long>, b array<long>, m array<long>"
 
 
 def signatures(docs: DataFrame) -> DataFrame:
@@ -67,7 +86,8 @@ def signatures(docs: DataFrame) -> DataFrame:
             keys = keys.view(np.int64)
             ends = pa.array(np.arange(n + 1, dtype=np.int32) * HALF)
             halves = [pa.ListArray.from_arrays(ends, pa.array(np.ascontiguousarray(x).reshape(-1))) for x in (keys[:, :HALF], keys[:, HALF:])]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), *halves], ["doc_id", "n", "f1", "f2", "a", "b"])
+            maps = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * PARITY), pa.array(parity_maps(sets, cuts).reshape(-1)))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes), pa.array(f1.view(np.int64)), pa.array(f2.view(np.int64)), *halves, maps], ["doc_id", "n", "f1", "f2", "a", "b", "m"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(sign, SIGNED)
 
@@ -106,7 +126,7 @@ LOW7, TOP = 0x007F7F7F7F7F7F7F, 0x0080808080808080
 
 
 def _sketched(signed: DataFrame) -> DataFrame:
-    """doc_id, n and a byte of each key, LANES in a word."""
+    """doc_id, n, a byte of each key, LANES in a word, and the parity map."""
     keys = F.concat("a", "b")
     words = []
     for at in range(0, 2 * HALF, LANES):
@@ -114,7 +134,7 @@ def _sketched(signed: DataFrame) -> DataFrame:
         for k in range(at, min(at + LANES, 2 * HALF)):
             word = word.bitwiseOR(F.shiftleft(F.get(keys, F.lit(k)).bitwiseAND(F.lit(255).cast("long")), 8 * (k - at)))
         words.append(word)
-    return signed.select("doc_id", "n", *[w.alias(f"s{k}") for k, w in enumerate(words)])
+    return signed.select("doc_id", "n", *[w.alias(f"s{k}") for k, w in enumerate(words)], *[F.get("m", F.lit(k)).alias(f"m{k}") for k in range(PARITY)])
 
 
 SKETCH = [f"s{k}" for k in range(-(-2 * HALF // LANES))]
@@ -133,9 +153,11 @@ def _agree(one: str, two: str) -> Column:
 
 
 def _alike(one: str, two: str) -> Column:
-    """Sizes that allow the similarity, and enough equal keys."""
+    """Sizes that allow the similarity, enough equal keys, and parity maps that differ in no more bits than the symmetric
+    difference of similar sets may have: 25 of 175 parts of both sizes. The last bound loses no pair."""
     n, m = F.col(f"{one}.n"), F.col(f"{two}.n")
-    return (100 * F.least(n, m) >= PERCENT * F.greatest(n, m)) & (_agree(one, two) >= AGREE)
+    apart = sum((F.bit_count(F.col(f"{one}.m{k}").bitwiseXOR(F.col(f"{two}.m{k}"))) for k in range(PARITY)), F.lit(0))
+    return (100 * F.least(n, m) >= PERCENT * F.greatest(n, m)) & (_agree(one, two) >= AGREE) & ((100 + PERCENT) * apart <= (100 - PERCENT) * (n + m))
 
 
 def _likely(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
@@ -153,21 +175,55 @@ def _ordered(rows: DataFrame) -> DataFrame:
     return rows.select(F.least("doc_id", "head").alias("u"), F.greatest("doc_id", "head").alias("v")).distinct()
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def _deep_keys(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """doc_id and key of the wanted rows in every deep table."""
+
+    def deep(batches):
+        for batch in in_batches(batches, 1 << 18):
+            sets, cuts = shingle_sets(batch.column("text"))
+            at = cuts[:-1]
+            keys = np.empty((DEEP, len(at)), np.uint64)
+            for t in range(DEEP):
+                key = np.full(len(at), t + 1, np.uint64)
+                for m in DEEP_MULTIPLIERS[t * DEEP_ROWS : (t + 1) * DEEP_ROWS]:
+                    key = mix(key * np.uint64(31) + np.minimum.reduceat(sets * m, at))
+                keys[t] = key
+            for a in range(0, DEEP, 20):
+                part = keys[a : a + 20].reshape(-1).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(np.tile(np.arange(len(at)), len(part) // len(at)))), pa.array(part)], ["doc_id", "key"])
+
+    wanted = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return wanted.mapInArrow(deep, "doc_id long, key long")
+
+
+def _split(docs: DataFrame, open_: DataFrame, crowd: int) -> DataFrame:
+    """``open_`` with its crowded buckets replaced by deep ones (table -1) of the documents in them."""
+    crowded = materialise(open_.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > crowd).select("key"), "crowded")
+    n = crowded.count()
+    if not n:
+        return open_
+    inside = materialise(open_.join(_sent(crowded, n), "key", "left_semi").groupBy("doc_id").agg(F.first("component").alias("component")), "crowd")
+    deep = _deep_keys(docs, inside.select("doc_id")).join(inside, "doc_id").select("key", "doc_id", F.lit(-1).alias("table"), "component")
+    return materialise(open_.join(_sent(crowded, n), "key", "left_anti").unionByName(_repeated(deep, "key", "component")), "split-buckets")
+
+
+def near_duplicates(docs: DataFrame, crowd: int = CROWD) -> DataFrame:
     """Components of near duplicates among ``docs`` (doc_id, text): doc_id, n_shingles, component_id, kept.
 
     Steps: (1) rows of equal shingle sets collapse to their least id; (2) only representatives that share a key of either
     collection with another form table keys; (3) in each table bucket every member is a candidate against one of them (the
-    first in one random order), which links most groups with one pair a member; (4) buckets that still hold several
-    components give the pairs across components, crowded ones after a split by further keys; (5) candidates are confirmed
-    on their full sets; components come from confirmed links alone.
+    first in one random order), which links most groups with one pair a member; (4) of buckets that still hold several
+    components, crowded ones (more than ``crowd`` rows) are split by longer keys; (5) members are candidates against a few
+    heads of the other components; (6) what is still open gives the pairs across components that size, keys and parity maps
+    allow; (7) candidates are confirmed on their full sets; components come from confirmed links alone.
 
     Null or empty texts and texts without words: empty set, linked with nothing. Fewer than five words: the whole sequence
-    is the set. Repeated rows share a component. Empty table: empty result. A null id stays by itself."""
+    is the set. Repeated rows share a component. Empty table: empty result. A row with a null id is compared with nothing:
+    it has a null component and is kept."""
     signed = materialise(signatures(docs), "signatures")
     full = signed.filter("n > 0 and doc_id is not null")
     classes = materialise(full.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("class")), "set-classes")
-    reps = materialise(full.join(classes.select(F.col("class").alias("doc_id"), "f1", "f2", "n"), ["doc_id", "f1", "f2", "n"], "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "n", "a", "b"), "representatives")
+    reps = materialise(full.join(classes.select(F.col("class").alias("doc_id"), "f1", "f2", "n"), ["doc_id", "f1", "f2", "n"], "left_semi").dropDuplicates(["doc_id"]).select("doc_id", "n", "a", "b", "m"), "representatives")
     shared = [_repeated(reps.select("doc_id", F.explode(x).alias("key")), "key", "doc_id").select("doc_id").distinct() for x in ("a", "b")]
     some = reps.join(shared[0], "doc_id", "left_semi").join(shared[1], "doc_id", "left_semi")
     tables = some.select("doc_id", F.posexplode("a").alias("i", "x"), "b").select("doc_id", "i", "x", F.posexplode("b").alias("j", "y")).select("doc_id", F.xxhash64("x", "y").alias("key"), (F.col("i") * HALF + F.col("j")).alias("table"))
@@ -183,6 +239,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         known = stars.withColumnRenamed("id", "doc_id")
         placed = open_.select("key", "doc_id", "table").join(known, "doc_id", "left").select("key", "doc_id", "table", F.coalesce("component", "doc_id").alias("component"))
         open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
+        if not turn:
+            open_ = _split(docs, open_, crowd)
         if turn == ROUNDS:
             break
         order = [F.min(F.struct(F.xxhash64("doc_id", F.lit(100 * turn + h)).alias("order"), "doc_id", "component")).alias(f"h{h}") for h in range(HEADS)]
@@ -199,12 +257,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     # a pair shares many buckets: it is formed in that of its first equal key of either collection alone. Both sides have the
     # same columns, so that one shuffle serves both
     first = [F.array_position(F.zip_with(f"p.{x}", f"q.{x}", lambda k, m: k == m), True) - 1 for x in ("a", "b")]
-    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.table") == F.col("q.table")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q") & (first[0] * HALF + first[1] == F.col("p.table"))
+    near = (F.col("p.key") == F.col("q.key")) & (F.col("p.table") == F.col("q.table")) & (F.col("p.component") < F.col("q.component")) & _alike("p", "q") & ((F.col("p.table") < 0) | (first[0] * HALF + first[1] == F.col("p.table")))
     pairs = rest.alias("p").join(rest.alias("q"), near).select(F.least("p.doc_id", "q.doc_id").alias("u"), F.greatest("p.doc_id", "q.doc_id").alias("v")).distinct()
     more = _confirmed(docs, materialise(pairs.join(seen, ["u", "v"], "left_anti"), "cross-pairs"))
     final = connected_components(links.unionByName(more)).select(F.col("id").alias("class"), "component")
     of = signed.select("doc_id", "n", "f1", "f2").join(classes, ["f1", "f2", "n"], "left").join(final, "class", "left")
-    component = F.coalesce("component", "class", "doc_id")
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "class", "doc_id"))
     return of.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), (F.coalesce(F.col("doc_id") == component, F.lit(True))).alias("kept"))
 
 
