@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -14,11 +15,16 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+_written: list[str] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: ``spark.checkpoint.dir`` of the session, or (only where that is unset, as in
-    local tests) a new temporary folder."""
+    """Folder that driver and executors share: ``spark.checkpoint.dir`` of the session. Only a local master may do without
+    (in tests): it gets a new temporary folder, which executors of a cluster would not see."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not where:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         where = getattr(shared_dir, "own", None) or "file://" + tempfile.mkdtemp(prefix="hopmatch-")
         shared_dir.own = where
     return where.rstrip("/")
@@ -29,9 +35,59 @@ def materialise(df: DataFrame, name: str, compression: str = "snappy") -> DataFr
     reread, not a recomputation."""
     path = f"{shared_dir(df.sparkSession)}/hopmatch/{name}-{uuid.uuid4().hex}"
     df.write.option("compression", compression).parquet(path)
+    _written.append(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def written() -> int:
+    """Intermediate tables that stand, for ``discard``."""
+    return len(_written)
+
+
+def discard(spark: SparkSession, since: int, until: int | None = None) -> None:
+    """Delete the intermediate tables written after the first ``since`` (and before ``until``). For callers that have written
+    their own result: frames that rest on a deleted table can't be read any more."""
+    for path in _written[since:until]:
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    del _written[since:until]
+
+
+#: Rows of an Arrow batch: a batch of whole texts is held by the JVM, the worker and the buffers between them.
+BATCH_ROWS = 1000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Lower the session's Arrow batches to BATCH_ROWS, where it has more."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
+try:
+    _trim = ctypes.CDLL(None).malloc_trim
+except (OSError, AttributeError):
+    _trim = None
+
+
+def tidy() -> None:
+    """Give freed memory back to the system: a worker is kept for later tasks of other kinds."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
+def carried(names: tuple[str, ...], taken: tuple[str, ...]) -> dict[str, str]:
+    """Result names of carried columns: one that a result column has already gets ``_own`` at its end, as often as needed."""
+    out: dict[str, str] = {}
+    for name in names:
+        new = name
+        while new in taken or new in out.values():
+            new += "_own"
+        out[name] = new
+    return out
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -159,6 +215,7 @@ def shingle_hashes(words: np.ndarray, bounds: np.ndarray, size: int) -> tuple[np
 
 def in_batches(batches, most: int = 8 << 20, column: str = "text"):
     """Arrow batches cut so that each holds about ``most`` bytes of text, whatever the length of the rows."""
+    held = 0
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -167,4 +224,9 @@ def in_batches(batches, most: int = 8 << 20, column: str = "text"):
         while cut < batch.num_rows:
             end = max(cut + 1, int(np.searchsorted(bounds, bounds[cut] + most, side="right")) - 1)
             yield batch.slice(cut, end - cut)
+            held += int(bounds[end] - bounds[cut])
             cut = end
+        if held > 32 << 20:
+            tidy()
+            held = 0
+    tidy()
