@@ -1,4 +1,4 @@
-"""Long repeated passages across a corpus: difference-cover anchors first, whole windows second, in packed blocks.
+"""Long repeated passages across a corpus: difference-cover anchors first, then the windows around repeated ones.
 
 Texts are cut into chunks of whole documents, written once. What crosses the network are not rows for single positions but
 sorted, delta-coded digests of a chunk, dealt by digest range into buckets that are sorted one at a time; a bucket answers
@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import in_batches, materialise, text_buffers, window_hashes, word_hashes, words_of
+from .common import in_batches, materialise, mix, text_buffers, window_hashes, word_hashes, words_of
 from .near_dedup import _sent
 
 #: Perfect difference sets; the differences of their members give every residue modulo the period.
@@ -177,16 +177,20 @@ def chunked(docs: DataFrame, problem: Problem) -> DataFrame:
     marked = slim.withColumn("md5", digest).join(_sent(same, 4 * same.count()), "md5", "left").select("doc_id", "text", copy.alias("copy"))
     chunks = materialise(_chunks(marked, problem.words), "chunks", "zstd")
     if problem.earlier:
-        order = Window.orderBy("lo", "hi")
-        overlap = chunks.select("lo", "hi").withColumn("before", F.lag("hi").over(order)).filter("before >= lo").limit(1).count()
+        # within a part by a window of its own; across parts by one row a part
+        part = F.shiftright("chunk", 32)
+        order = Window.partitionBy("part").orderBy("chunk")
+        inner = chunks.select(part.alias("part"), "chunk", "lo", "hi").withColumn("before", F.lag("hi").over(order)).filter("before >= lo").limit(1).count()
+        parts = chunks.groupBy(part.alias("part")).agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+        overlap = inner or parts.withColumn("before", F.lag("hi").over(Window.orderBy("lo", "hi"))).filter("before >= lo").limit(1).count()
         if overlap:
             chunks = materialise(_chunks(marked.repartitionByRange("doc_id").sortWithinPartitions("doc_id"), problem.words), "chunks", "zstd")
     return chunks
 
 
-def _exchange(chunks: DataFrame, digests: Callable[[dict], Digests], bits: int, kept_bits: int, earlier: bool) -> DataFrame:
+def _exchange(chunks: DataFrame, digests: Callable[[dict], Digests], bits: int, kept_bits: int) -> DataFrame:
     """Send each chunk's digests to the buckets and get the answers: chunk, and for each bucket a bit for each digest, set
-    if the digest occurs elsewhere too (``earlier``: in a chunk of smaller ids). Only the upper ``kept_bits`` are sent."""
+    if the digest occurs elsewhere too. Only the upper ``kept_bits`` are sent."""
     drop = np.uint64(64 - kept_bits)
 
     def send(batches):
@@ -200,34 +204,31 @@ def _exchange(chunks: DataFrame, digests: Callable[[dict], Digests], bits: int,
                     a, b = cuts[bucket], cuts[bucket + 1]
                     if a < b:
                         low = (own.values[a:b] << np.uint64(bits)) >> (drop + np.uint64(bits)) if bits else own.values[a:b] >> drop
-                        rows.append({"bucket": bucket, "chunk": row["chunk"], "lo": row["lo"], "many": np.packbits(own.counts[a:b] > 1).tobytes(), "packed": pack_sorted(low)})
+                        rows.append({"bucket": bucket, "chunk": row["chunk"], "many": np.packbits(own.counts[a:b] > 1).tobytes(), "packed": pack_sorted(low)})
                 if rows:
-                    yield pa.RecordBatch.from_pylist(rows, pa.schema([("bucket", pa.int32()), ("chunk", pa.int64()), ("lo", pa.int64()), ("many", pa.binary()), ("packed", pa.binary())]))
+                    yield pa.RecordBatch.from_pylist(rows, pa.schema([("bucket", pa.int32()), ("chunk", pa.int64()), ("many", pa.binary()), ("packed", pa.binary())]))
 
     def answer(group: pa.Table) -> pa.Table:
-        rows = group.select(["bucket", "chunk", "lo", "many", "packed"]).sort_by([("lo", "ascending"), ("chunk", "ascending")]).to_pylist()
+        rows = group.select(["bucket", "chunk", "many", "packed"]).to_pylist()
         parts = [unpack_sorted(r["packed"]) for r in rows]
         sizes = [len(p) for p in parts]
         values = np.concatenate(parts)
         del parts
-        order = np.argsort(values, kind="stable")  # within a digest, chunks of smaller ids come first
+        order = np.argsort(values, kind="stable")
         ranked = values[order]
         same = ranked[1:] == ranked[:-1]
         del ranked, values
         hit = np.zeros(len(order), bool)
         hit[order[1:][same]] = True
-        if not earlier:
-            hit[order[:-1][same]] = True
+        hit[order[:-1][same]] = True
         out, at = [], 0
         for r, n in zip(rows, sizes, strict=True):
-            own = hit[at : at + n]
-            if not earlier:
-                own = own | np.unpackbits(np.frombuffer(r["many"], np.uint8), count=n).astype(bool)
+            own = hit[at : at + n] | np.unpackbits(np.frombuffer(r["many"], np.uint8), count=n).astype(bool)
             out.append({"chunk": r["chunk"], "bucket": r["bucket"], "hits": np.packbits(own).tobytes()})
             at += n
         return pa.Table.from_pylist(out, pa.schema([("chunk", pa.int64()), ("bucket", pa.int32()), ("hits", pa.binary())]))
 
-    sent = chunks.mapInArrow(send, "bucket int, chunk long, lo long, many binary, packed binary")
+    sent = chunks.mapInArrow(send, "bucket int, chunk long, many binary, packed binary")
     answered = sent.groupBy("bucket").applyInArrow(answer, "chunk long, bucket int, hits binary")
     return answered.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "hits")).alias("answers"))
 
@@ -242,21 +243,25 @@ def _hits(own: Digests, bits: int, answers: list[dict] | None) -> np.ndarray:
     return hit
 
 
-def _anchored(row: dict, problem: Problem, bits: int) -> tuple[Chunk, np.ndarray, np.ndarray]:
+def _anchored(row: dict, problem: Problem, bits: int, kept: int) -> tuple[Chunk, np.ndarray, np.ndarray]:
     """The chunk and its candidate windows, from the answers on its anchors."""
     chunk = Chunk.read(row, problem)
     at, hashes = chunk.anchors(problem)
-    own = Digests.of(_upper(hashes))
+    own = Digests.of(_upper(hashes, kept))
     starts, windows = chunk.candidates(problem, at[_hits(own, bits, row["anchor_answers"])[own.place]])
     return chunk, starts, windows
 
 
-#: Upper bits of an anchor's digest that are sent: anchors only single out candidates.
-ANCHOR_BITS = 40
+def _upper(hashes: np.ndarray, kept: int) -> np.ndarray:
+    return hashes & ~np.uint64((1 << (64 - kept)) - 1)
 
 
-def _upper(hashes: np.ndarray) -> np.ndarray:
-    return hashes & ~np.uint64((1 << (64 - ANCHOR_BITS)) - 1)
+def anchor_bits(chunks: DataFrame, problem: Problem) -> tuple[int, int, int]:
+    """Bits of a bucket's number, upper bits of an anchor's digest that are sent, and about how many anchors there are.
+    Anchors only single out candidates: eight bits more than their number needs leave few to chance, at any size."""
+    units = chunks.agg(F.coalesce(F.sum("units"), F.lit(0))).first()[0]
+    anchors = units * len(COVERS[problem.period]) // problem.period
+    return max(4, ceil(log2(max(1, anchors / BUCKET)))), min(64, max(40, ceil(log2(anchors + 1)) + 8)), anchors
 
 
 def _meet(chunks: DataFrame, answers: DataFrame, name: str) -> DataFrame:
@@ -266,43 +271,44 @@ def _meet(chunks: DataFrame, answers: DataFrame, name: str) -> DataFrame:
 
 
 def covered(docs: DataFrame, problem: Problem) -> DataFrame:
-    """doc_id, units, removed, spans, kept (bytes of the text that stays) of every row.
+    """doc_id, units, removed, spans, kept (bytes of the text that stays) of every row: each unit of a window that starts
+    anywhere else too is gone.
+
+    Windows around repeated anchors extend them to the whole length; those whose digest repeats are then held against each
+    other by a second, independent digest, so that what is removed agrees in 128 bits.
 
-    Null text: empty. Null id: smaller than all. Repeated rows count as occurrences of each other (not as ``earlier`` ones,
-    as ids are equal). Shorter texts than a window lose nothing. Empty table: empty result."""
+    Null text: empty. Null id: smaller than all. Repeated rows count as occurrences of each other. Shorter texts than a
+    window lose nothing. Empty table: empty result."""
     chunks = chunked(docs, problem)
-    units = chunks.agg(F.coalesce(F.sum("units"), F.lit(0))).first()[0]
-    anchors = units * len(COVERS[problem.period]) // problem.period
-    bits = max(4, ceil(log2(max(1, anchors / BUCKET))))
-    kept_bits = min(ANCHOR_BITS, max(24, ceil(log2(anchors + 1)) + 8))
+    bits, kept, _ = anchor_bits(chunks, problem)
 
     def of_anchors(row: dict) -> Digests:
-        return Digests.of(_upper(Chunk.read(row, problem).anchors(problem)[1]))
+        return Digests.of(_upper(Chunk.read(row, problem).anchors(problem)[1], kept))
 
     def of_windows(row: dict) -> Digests:
-        return Digests.of(_anchored(row, problem, bits)[2])
+        return Digests.of(_anchored(row, problem, bits, kept)[2])
+
+    def extended(row: dict) -> tuple[Chunk, np.ndarray, Digests]:
+        """Starts of the windows that repeat by their first digest, and their second ones."""
+        chunk, starts, windows = _anchored(row, problem, bits, kept)
+        own = Digests.of(windows)
+        starts = starts[_hits(own, bits, row["window_answers"])[own.place]]
+        return chunk, starts, Digests.of(window_hashes(mix(chunk.units), problem.length)[starts])
 
-    marked = _meet(chunks, _exchange(chunks, of_anchors, bits, kept_bits, False), "anchor_answers")
-    marked = _meet(marked, _exchange(marked, of_windows, bits, 64, problem.earlier), "window_answers")
+    marked = _meet(chunks, _exchange(chunks, of_anchors, bits, kept), "anchor_answers")
+    marked = _meet(marked, _exchange(marked, of_windows, bits, 64), "window_answers")
+    marked = _meet(marked, _exchange(marked, lambda row: extended(row)[2], bits, 64), "second_answers")
 
     def finish(batches):
         for batch in batches:
             for k in range(batch.num_rows):
                 row = batch.slice(k, 1).to_pylist()[0]
-                chunk, starts, windows = _anchored(row, problem, bits)
-                own = Digests.of(windows)
-                hit = _hits(own, bits, row["window_answers"])[own.place]
-                owner = chunk.owner()
-                if problem.earlier and len(starts):
-                    # within the chunk itself: a document of a smaller id has the window too
-                    least = np.full(len(own.values), np.iinfo(np.int64).max)
-                    np.minimum.at(least, own.place, chunk.ids[owner[starts]])
-                    hit |= chunk.ids[owner[starts]] > least[own.place]
-                step = np.zeros(len(owner) + 1, np.int32)
-                np.add.at(step, starts[hit], 1)
-                np.add.at(step, starts[hit] + problem.length, -1)
-                gone = np.cumsum(step[:-1]) > 0
-                yield _finished(chunk, gone, np.frombuffer(row["copy"], np.uint8), problem)
+                chunk, starts, own = extended(row)
+                hit = starts[_hits(own, bits, row["second_answers"])[own.place]]
+                step = np.zeros(chunk.bounds[-1] + 1, np.int32)
+                np.add.at(step, hit, 1)
+                np.add.at(step, hit + problem.length, -1)
+                yield _finished(chunk, np.cumsum(step[:-1]) > 0, np.frombuffer(row["copy"], np.uint8), problem)
 
     return marked.mapInArrow(finish, "doc_id long, units long, removed long, spans long, kept binary")
 
