@@ -17,10 +17,14 @@ from .common import in_batches, lowered, text_buffers, word_hashes
 BEGINNINGS = (3, 4, 5, 6, 7, 8)
 #: Labelled rows (expected number) from which everything is learned: a documented bound.
 SAMPLE = 6000
+#: UTF-8 bytes of text that the sample may hold; with longer texts, it has fewer rows.
+SAMPLE_BYTES = 96 << 20
 #: Terms kept as features, and voters of each kind.
 TERMS, VOTERS = 2048, 12
 #: Occurrences from which a term counts as frequent in a text.
 OFTEN = 3
+#: Nats that two voters share given the label, below which they count as independent.
+SHARED = 0.02
 
 
 def doc_terms(data: np.ndarray, bounds: np.ndarray, lengths: tuple[int, ...] = (0, *BEGINNINGS)) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -73,50 +77,85 @@ def _rows_with(data: np.ndarray, bounds: np.ndarray, length: int) -> tuple[np.nd
 
 @dataclass
 class LabelModel:
-    """Votes (+1 toxic, -1 clean, 0 none) given the unseen label: a vote's chances by label, and how much two voters agree
-    beyond what the label explains."""
+    """Votes (+1 toxic, -1 clean, 0 none) given the unseen label. Voters are not independent: each but a root depends on the
+    label and, where the two share SHARED nats, on one other voter, along the forest that holds most of what voters share beyond
+    the label; so two voters that say the same count as little more than one."""
 
     prior: float
-    chances: np.ndarray  # [label, vote + 1, voter]
-    correlation: np.ndarray  # [voter, voter], given the label
+    parents: np.ndarray  # [voter]: the voter it depends on, -1 for none
+    chances: np.ndarray  # [label, parent's vote + 1, vote + 1, voter]
+    accuracies: np.ndarray  # [label, voter]: chance of the right vote among those cast
+    correlations: np.ndarray  # [voter, voter]: what two voters share given the label, in nats
 
     @classmethod
-    def fit(cls, votes: np.ndarray, prior: float, rounds: int = 50) -> LabelModel:
-        """Expectation maximisation, begun from the majority of the votes; correlations come from the residuals under the
-        posterior and lower the weights of voters that say the same."""
+    def fit(cls, votes: np.ndarray, prior: float, rounds: int = 200) -> LabelModel:
+        """Expectation maximisation, begun from the majority of the votes; the tree is chosen anew every ten rounds."""
         n, k = votes.shape
-        model = cls(prior, np.full((2, 3, k), 1 / 3), np.eye(k))
+        seen = (votes[:, :, None] == np.array([-1, 0, 1])).reshape(n, 3 * k).astype(np.float32)
         posterior = 1 / (1 + np.exp(-(votes.sum(axis=1) + np.log(prior / (1 - prior)) / 4)))
-        seen = np.stack([(votes == v) for v in (-1, 0, 1)]).astype(float)
+        model = cls(prior, np.full(k, -1), np.zeros((2, 3, 3, k)), np.zeros((2, k)), np.zeros((k, k)))
         for r in range(rounds):
             was = posterior
-            for label, weight in ((0, 1 - posterior), (1, posterior)):
-                model.chances[label] = (np.einsum("vnk,n->vk", seen, weight) + 0.5) / (weight.sum() + 1.5)
+            weights = [np.maximum(w, 1e-9).astype(np.float32) for w in (1 - posterior, posterior)]
+            pairs = np.stack([(seen.T @ (seen * w[:, None])).reshape(k, 3, k, 3).astype(float) for w in weights])
+            if r % 10 == 0:
+                model.correlations = _shared_information(pairs)
+                model.parents = _best_tree(model.correlations)
+            model._estimate(pairs)
             model.prior = float(np.clip(posterior.mean(), 1e-4, 1 - 1e-4))
-            if r % 10 == 9:
-                model._correlate(votes, posterior)
             posterior = model.posterior(votes)
-            if np.abs(posterior - was).max() < 1e-6:
+            if r % 10 and np.abs(posterior - was).max() < 1e-5:
                 break
-        model._correlate(votes, posterior)
         return model
 
-    def _correlate(self, votes: np.ndarray, posterior: np.ndarray) -> None:
-        total = np.zeros((votes.shape[1],) * 2)
-        for label, weight in ((0, 1 - posterior), (1, posterior)):
-            mean = self.chances[label, 2] - self.chances[label, 0]
-            rest = votes - mean
-            cov = (rest * weight[:, None]).T @ rest / max(weight.sum(), 1e-9)
-            sd = np.sqrt(np.maximum(np.diag(cov), 1e-9))
-            total += (weight.sum() / len(votes)) * cov / np.outer(sd, sd)
-        np.fill_diagonal(total, 1)
-        self.correlation = total
+    def _estimate(self, pairs: np.ndarray) -> None:
+        for label in (0, 1):
+            own = np.einsum("jaja->ja", pairs[label]) + 0.5
+            alone = own / own.sum(axis=1, keepdims=True)
+            self.accuracies[label] = alone[:, 2 if label else 0] / (alone[:, 0] + alone[:, 2])
+            for j, parent in enumerate(self.parents.tolist()):
+                if parent < 0:
+                    self.chances[label, :, :, j] = alone[j]
+                else:
+                    # a vote of the parent that is hardly seen leaves the voter to itself
+                    joint = pairs[label, parent, :, j, :] + 2 * alone[j]
+                    self.chances[label, :, :, j] = joint / joint.sum(axis=1, keepdims=True)
 
     def posterior(self, votes: np.ndarray) -> np.ndarray:
         logs = np.log(self.chances[1]) - np.log(self.chances[0])
-        share = 1 / np.maximum(1, np.maximum(self.correlation, 0).sum(axis=1))
-        each = np.take_along_axis(logs[None], (votes + 1)[:, None, :], axis=1)[:, 0, :]
-        return 1 / (1 + np.exp(-np.clip((each * share).sum(axis=1) + np.log(self.prior / (1 - self.prior)), -30, 30)))
+        total = np.full(len(votes), np.log(self.prior / (1 - self.prior)))
+        for j, parent in enumerate(self.parents.tolist()):
+            total += logs[votes[:, parent] + 1 if parent >= 0 else 1, votes[:, j] + 1, j]
+        return 1 / (1 + np.exp(-np.clip(total, -30, 30)))
+
+
+def _shared_information(pairs: np.ndarray) -> np.ndarray:
+    """Mutual information of each two voters given the label, from weighted counts [label, voter, vote, voter, vote]."""
+    k = pairs.shape[1]
+    total, out = pairs.sum(axis=(2, 4))[:, 0, 0], np.zeros((k, k))
+    for label in (0, 1):
+        joint = pairs[label] + 0.1
+        joint = joint / joint.sum(axis=(1, 3), keepdims=True)
+        apart = joint.sum(axis=3, keepdims=True) * joint.sum(axis=1, keepdims=True)
+        out += total[label] / total.sum() * (joint * np.log(joint / apart)).sum(axis=(1, 3))
+    np.fill_diagonal(out, 0)
+    return out
+
+
+def _best_tree(weights: np.ndarray) -> np.ndarray:
+    """Parents in the spanning tree of the greatest weight, from voter 0; ties go to the lesser voter."""
+    k = len(weights)
+    parents, best = np.full(k, -1), np.full(k, -1.0)
+    inside = np.zeros(k, bool)
+    now = 0
+    for _ in range(k):
+        inside[now] = True
+        nearer = ~inside & (weights[now] > best)
+        best[nearer], parents[nearer] = weights[now][nearer], now
+        if inside.all():
+            break
+        now = int(np.argmax(np.where(inside, -2.0, best)))
+    return np.where(best >= SHARED, parents, -1)
 
 
 @dataclass
@@ -222,7 +261,7 @@ def _logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1e-3, rounds: int =
 
 
 def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
-    """Fit on about ``sample`` labelled rows of ``docs``, chosen by a digest of the id; only rows whose crc32 of the id's
+    """Fit on about ``sample`` labelled rows of ``docs`` (and SAMPLE_BYTES of text), chosen by a digest of the id; only rows whose crc32 of the id's
     text modulo 4 is not 2 are used. Null labels are left out; of contradicting labels the greater one counts."""
     crc = F.crc32(F.col("doc_id").cast("string").cast("binary"))
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"))
@@ -231,7 +270,12 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Model:
     dice = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1_000_000))
     known = known.filter(dice < F.lit(min(1_000_000, int(1_000_000 * sample / max(n, 1)) + 1)))
     # about ``sample`` ids, whatever the size of the tables
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(known), "doc_id").select("doc_id", "text", "toxic").toArrow()
+    some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(known), "doc_id")
+    size = some.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    if size > SAMPLE_BYTES:
+        some = some.filter(F.pmod(F.xxhash64("doc_id", F.lit(13)), F.lit(1_000_000)) < F.lit(int(1_000_000 * SAMPLE_BYTES / size)))
+    # one text of more than the bound would exceed it alone
+    rows = some.filter(F.octet_length("text").isNull() | (F.octet_length("text") <= SAMPLE_BYTES)).select("doc_id", "text", "toxic").toArrow()
     rows = rows.sort_by("doc_id").combine_chunks()
     texts = rows.column("text").combine_chunks()
     return fit(texts.cast(pa.string()) if not isinstance(texts, pa.ChunkedArray) else pa.array([], pa.string()), rows.column("toxic").to_numpy().astype(np.int64))
