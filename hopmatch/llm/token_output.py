@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import json
 import struct
 import zlib
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -83,10 +85,47 @@ def _byte_letters() -> dict[int, str]:
     return {b: chr(b) for b in own} | {b: chr(256 + k) for k, b in enumerate(others)}
 
 
+#: Fixed value: the rules of the tokenizer file for which piecewise encoding is right.
+PIECEWISE = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+    "post_processor": None,
+    "truncation": None,
+    "padding": None,
+}
+
+
+def piecewise(rules: str) -> bool:
+    """Whether a tokenizer file (its JSON text) has the rules under which a text's ids are those of its pieces: white space
+    dropped and never joined over, letters lower-cased and byte-coded, and nothing that depends on chance."""
+    rules = json.loads(rules)
+    model = rules.get("model", {})
+    spaced = [t for t in rules.get("added_tokens", []) if any(c.isspace() for c in t["content"]) or t.get("lstrip") or t.get("rstrip") or t.get("single_word")]
+    return all(rules.get(k) == v for k, v in PIECEWISE.items()) and model.get("type") == "BPE" and not model.get("dropout") and not spaced
+
+
+class _Whole:
+    """Ids of whole texts, for tokenizers with other rules."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer = tokenizer
+        tokenizer.no_truncation()
+        tokenizer.no_padding()
+
+    def text(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+
 class _Memo(dict):
     """Ids of white-space-free pieces as little-endian uint32 bytes; emptied when it holds ``most`` pieces.
 
-    The tokenizer drops white space and never joins over it, so a text's ids are its pieces' ids in order. A run of plain
+    Only for tokenizer files with the rules PIECEWISE. Such a tokenizer drops white space and never joins over it, so a text's ids are its pieces' ids in order. A run of plain
     letters is one pre-token, and goes to the tokenizer's BPE model at once; everything else goes through the whole
     tokenizer. (Tested against whole-text encoding.)"""
 
@@ -109,6 +148,12 @@ class _Memo(dict):
             ids = self.cores[low] = np.array([t.id for t in self.model.tokenize(mapped)], "<u4").tobytes()
         return ids
 
+    def text(self, text: str) -> bytes:
+        for gap in "\t\n\v\f\r":
+            if gap in text:
+                text = text.replace(gap, " ")
+        return b"".join(map(self.__getitem__, text.split(" ")))
+
     def __missing__(self, piece: str) -> bytes:
         if len(self) >= self.most:
             self.clear()
@@ -123,32 +168,32 @@ class _Memo(dict):
         return out
 
 
-_tokenizers: dict[str, tuple[_Memo, int]] = {}
+_tokenizers: dict[str, tuple[_Memo | _Whole, int]] = {}
 
 
-def _memo(path: str) -> tuple[_Memo, int]:
+def encoder(path: str) -> tuple[_Memo | _Whole, int]:
+    """The encoder for a tokenizer file, and its number of ids."""
     if path not in _tokenizers:
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_file(path)
-        _tokenizers[path] = _Memo(tokenizer), tokenizer.get_vocab_size(with_added_tokens=True)
+        own = _Memo(tokenizer) if piecewise(Path(path).read_text(encoding="utf-8")) else _Whole(tokenizer)
+        _tokenizers[path] = own, tokenizer.get_vocab_size(with_added_tokens=True)
     return _tokenizers[path]
 
 
-def encode_text(text: str, memo: _Memo) -> bytes:
+def encode_text(text: str, memo: _Memo | _Whole) -> bytes:
     """Ids of a whole text, as little-endian uint32 bytes."""
-    for gap in "\t\n\v\f\r":
-        if gap in text:
-            text = text.replace(gap, " ")
-    return b"".join(map(memo.__getitem__, text.split(" ")))
+    return memo.text(text)
 
 
-BLOCKS = "part int, block int, start_in_part long, n_tokens long, image binary"
+BLOCKS = "part int, block int, start_in_part long, n_tokens long, lo long, hi long, image binary"
 
 
 def write_blocks(docs: DataFrame, path: str, ident: str = "doc_id", text: str = "text", end_id: int = 2) -> DataFrame:
     """Encode every text with the tokenizer at ``path``, append ``end_id``, and write bit-packed blocks in ascending id
-    order. Returns the written table (part, block, start_in_part, n_tokens, image): parts ascend by id, blocks within them.
+    order. Returns the written table (part, block, start_in_part, n_tokens, lo, hi, image): parts ascend by id, blocks within
+    them, and lo and hi are a block's least and greatest id.
 
     Null text: empty, so just ``end_id``. Null id: sorts first and is stored as the smallest 64-bit integer. Repeated rows
     are kept. A very long text makes a block of its own. Empty table: no blocks."""
@@ -156,7 +201,7 @@ def write_blocks(docs: DataFrame, path: str, ident: str = "doc_id", text: str =
     ordered = slim.repartitionByRange("doc_id").sortWithinPartitions("doc_id")
 
     def encode(batches):
-        memo, vocabulary = _memo(path)
+        memo, vocabulary = encoder(path)
         width, end = bits_for(max(vocabulary, end_id + 1)), np.array([end_id], "<u4").tobytes()
         part, block, start = TaskContext.get().partitionId(), 0, 0
         owners, lengths, pieces, held = [], [], [], 0
@@ -165,7 +210,7 @@ def write_blocks(docs: DataFrame, path: str, ident: str = "doc_id", text: str =
             nonlocal block, start, owners, lengths, pieces, held
             ids = np.frombuffer(b"".join(pieces), "<u4")
             image = encode_block(np.array(owners, np.int64), np.cumsum(lengths), ids, width)
-            row = pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([start], pa.int64()), pa.array([len(ids)], pa.int64()), pa.array([image], pa.binary())], ["part", "block", "start_in_part", "n_tokens", "image"])
+            row = pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([block], pa.int32()), pa.array([start], pa.int64()), pa.array([len(ids)], pa.int64()), pa.array([owners[0]], pa.int64()), pa.array([owners[-1]], pa.int64()), pa.array([image], pa.binary())], ["part", "block", "start_in_part", "n_tokens", "lo", "hi", "image"])
             block, start = block + 1, start + len(ids)
             owners, lengths, pieces, held = [], [], [], 0
             return row
@@ -185,6 +230,27 @@ def write_blocks(docs: DataFrame, path: str, ident: str = "doc_id", text: str =
     return materialise(ordered.mapInArrow(encode, BLOCKS), "token-blocks", "zstd")
 
 
+def fetch(blocks: DataFrame, wanted: list[int]) -> DataFrame:
+    """doc_id and ids (array) of a few documents by their ids: the files' statistics of lo and hi leave out what can't hold
+    them, and of a block only the wanted documents are unpacked. An id of several rows gives each; unknown ids give none."""
+    asked = sorted({int(w) for w in wanted})
+    if not asked:
+        return blocks.sparkSession.createDataFrame([], "doc_id long, ids array<int>")
+    near = F.lit(False)
+    for w in asked:
+        near = near | ((F.col("lo") <= w) & (F.col("hi") >= w))
+
+    def unpacked(batches):
+        for batch in batches:
+            for image in batch.column("image"):
+                block = Block(image.as_py())
+                rows = np.flatnonzero(np.isin(block.doc_ids, asked)).tolist()
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(block.doc_ids[rows], pa.int64()), pa.array([block.document(k).tolist() for k in rows], pa.list_(pa.int32()))], ["doc_id", "ids"])
+
+    return blocks.filter(near).select("image").mapInArrow(unpacked, "doc_id long, ids array<int>")
+
+
 def read_documents(blocks: DataFrame) -> DataFrame:
     """doc_id, start (ids of all documents before), n_tokens, ids_crc32 of every document, from the written blocks."""
     # one row for each part: at most the number of shuffle partitions, checked here
