@@ -19,8 +19,9 @@ PERCENT = 75
 HASHES = 64
 #: Items with fewer shingles are looked up shingle by shingle.
 LEAST = 8
-#: Items up to which their keys are sent to the scan as a bit map (HASHES * 8 bytes an item); beyond, all keys are joined.
-MAP_ITEMS, MAP_BITS = 20_000, 1 << 23
+#: Bits of the map of item keys that is sent to the scan: 16 a key, and 2**MAP_BITS (64 MB) at most. With more keys than
+#: that the map is fuller and lets more through to the join, which is exact in any case.
+KEY_BITS, MAP_BITS = 16, 29
 
 MULTIPLIERS = np.random.default_rng(7).integers(1, 1 << 63, HASHES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -46,12 +47,23 @@ def item_keys(column: pa.Array) -> list[tuple[int, int, list[int]]]:
     return out
 
 
+def _map_place(key: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    place = key >> np.uint64(64 - bits)
+    return (place >> np.uint64(3)).astype(np.int64), np.uint8(1) << (place & np.uint64(7)).astype(np.uint8)
+
+
+def _map_has(seen: np.ndarray, key: np.ndarray, bits: int) -> np.ndarray:
+    at, bit = _map_place(key, bits)
+    return seen[at] & bit > 0
+
+
 @dataclass
 class Windows:
     """Search keys of documents, by size class: minima over blocks of U shingles, joined pairwise to windows of 2U."""
 
     sizes: list[int]
-    seen: np.ndarray | None
+    seen: np.ndarray  # packed bits, by the upper bits of a key
+    bits: int
 
     def keys(self, column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         data, bounds = text_buffers(column)
@@ -62,10 +74,8 @@ class Windows:
         found = []
 
         def note(row: np.ndarray, key: np.ndarray) -> None:
-            if self.seen is not None:
-                hit = self.seen[(key >> np.uint64(41)).astype(np.int64)]
-                row, key = row[hit], key[hit]
-            found.append((row, key))
+            hit = np.flatnonzero(_map_has(self.seen, key, self.bits))
+            found.append((row[hit], key[hit]))
 
         for size in self.sizes:
             if not size:
@@ -100,17 +110,18 @@ def _leaks(docs: DataFrame, items: DataFrame) -> DataFrame:
     indexed = items.select(F.col("item_id").cast("long").alias("item_id"), "text").mapInArrow(index, "item_id long, item_shingles long, size int, keys array<long>")
     indexed = materialise(indexed, "items")
     sizes = sorted(r[0] for r in indexed.select("size").distinct().collect())
-    n = indexed.count()
-    seen = None
-    if n <= MAP_ITEMS:
-        seen = np.zeros(MAP_BITS, bool)
-        for batch in indexed.select("keys").toArrow().to_batches():
-            keys = batch.column("keys").flatten().to_numpy(zero_copy_only=False).view(np.uint64)
-            seen[(keys >> np.uint64(41)).astype(np.int64)] = True
-    packed = None if seen is None else np.packbits(seen).tobytes()
+    n = indexed.select(F.coalesce(F.sum(F.size("keys")), F.lit(0))).first()[0]
+    bits = min(MAP_BITS, max(23, int(KEY_BITS * n).bit_length()))
+    seen = np.zeros(1 << (bits - 3), np.uint8)
+    # the map has a fixed size; keys pass through the driver one partition at a time
+    for r in indexed.select(F.col("keys")).toLocalIterator():
+        at, bit = _map_place(np.array(r["keys"], np.int64).view(np.uint64), bits)
+        np.bitwise_or.at(seen, at, bit)
+    sent_map = docs.sparkSession.sparkContext.broadcast(pa.compress(seen.tobytes(), codec="zstd", asbytes=True))
+    size_of_map = len(seen)
 
     def search(batches):
-        windows = Windows(sizes, None if packed is None else np.unpackbits(np.frombuffer(packed, np.uint8)).astype(bool))
+        windows = Windows(sizes, np.frombuffer(pa.decompress(sent_map.value, size_of_map, codec="zstd", asbytes=True), np.uint8), bits)
         for batch in in_batches(batches, 1 << 20):
             row, key = windows.keys(batch.column("text"))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(row)), pa.array(key.view(np.int64))], ["doc_id", "key"])
