@@ -51,8 +51,8 @@ def latest_only_template(turns: list[Turn]) -> str:
 @dataclass
 class Rendered:
     text: str
-    spans: list[tuple[int, int]]  # of turns, in code points
-    bodies: list[tuple[int, int]]  # of the (escaped) texts in them
+    spans: list[tuple[int, int]]  # of turns, in code points; (-1, -1): the turn is not in the text
+    bodies: list[tuple[int, int]]  # of the (escaped) texts in them; (-1, -1) likewise
     rewrites: list[int]  # turns whose rendering changed what stood before
 
 
@@ -71,8 +71,9 @@ def _common(a: str, b: str) -> int:
 def render_incrementally(turns: list[Turn], template: Callable[[list[Turn]], str]) -> Rendered:
     """Locate turns in a black-box template's output: render each prefix of the turns and compare it with the one before;
     what is appended is the new turn's span. Where a prefix's output does not continue the one before, the template has
-    rewritten history: the turn is reported, and the span starts where the outputs part. The place of a text in its turn
-    comes from two more renderings with one-character stand-ins that differ."""
+    rewritten history: the turn is reported. The place of a text in its turn comes from two more renderings with
+    one-character stand-ins that differ. If history was rewritten, earlier places are void: every text is then located in the
+    last rendering itself, its span is the text alone, and a turn that this rendering leaves out has none."""
     out, spans, bodies, rewrites = template([]), [], [], []
     for k, (role, text) in enumerate(turns):
         was, out = out, template(turns[: k + 1])
@@ -83,6 +84,13 @@ def render_incrementally(turns: list[Turn], template: Callable[[list[Turn]], str
         one, two = (template([*turns[:k], (role, x)]) for x in ("\x01", "\x02"))
         start = _common(one, two)
         bodies.append((start, len(out) - (len(one) - start - 1)))
+    if rewrites:
+        bodies = []
+        for k, (role, _) in enumerate(turns):
+            one, two = (template([*turns[:k], (role, x), *turns[k + 1 :]]) for x in ("\x01", "\x02"))
+            start = _common(one, two)
+            bodies.append((-1, -1) if one == two else (start, len(out) - (len(one) - start - 1)))
+        spans = list(bodies)
     return Rendered(out, spans, bodies, rewrites)
 
 
@@ -103,7 +111,7 @@ def format_conversations(rows: DataFrame, template: Callable[[list[Turn]], str]
 
         def row():
             r = render_incrementally(turns, template)
-            loss = [role == loss_role for role, _ in turns]
+            loss = [role == loss_role and a >= 0 for (role, _), (a, _) in zip(turns, r.bodies, strict=True)]
             return {"conv_id": now[0], "formatted": r.text, "turn_starts": [a for a, _ in r.spans], "turn_ends": [b for _, b in r.spans], "body_starts": [a for a, _ in r.bodies], "body_ends": [b for _, b in r.bodies], "in_loss": loss, "rewrites": r.rewrites}
 
         schema = pa.schema([("conv_id", pa.int64()), ("formatted", pa.string()), *((c, pa.list_(pa.int32())) for c in ("turn_starts", "turn_ends", "body_starts", "body_ends")), ("in_loss", pa.list_(pa.bool_())), ("rewrites", pa.list_(pa.int32()))])

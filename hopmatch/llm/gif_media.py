@@ -209,15 +209,21 @@ class Image:
     samples: np.ndarray = field(default_factory=lambda: np.zeros(0, np.uint8))
 
 
+def is_gif(blob: bytes | None) -> bool:
+    return bool(blob) and blob[:6] in (b"GIF87a", b"GIF89a") and len(blob) >= 13
+
+
 def parse_gif(blob: bytes) -> tuple[int, int, list[Image]]:
     """Canvas size and undecoded images. A file that breaks off gives the images before that; no GIF: ValueError."""
-    if blob[:6] not in (b"GIF87a", b"GIF89a") or len(blob) < 13:
+    if not is_gif(blob):
         raise ValueError("not a GIF")
     width, height, flags, _, _ = struct.unpack_from("<HHBBB", blob, 6)
     at = 13
     colours = np.zeros((0, 3), np.uint8)
     if flags & 0x80:
         n = 2 << (flags & 7)
+        if len(blob) < at + 3 * n:
+            return width, height, []
         colours = np.frombuffer(blob, np.uint8, 3 * n, at).reshape(-1, 3)
         at += 3 * n
     images: list[Image] = []
@@ -310,7 +316,7 @@ def decode_frames(media: DataFrame, ident: str = "doc_id", blob: str = "media")
     def decode(batches):
         for batch in in_batches(batches, 4 << 20, "blob"):
             ids, blobs = batch.column("doc_id").to_pylist(), batch.column("blob").to_pylist()
-            good = [(i, b) for i, b in zip(ids, blobs, strict=True) if b and b[:6] in (b"GIF87a", b"GIF89a") and len(b) >= 13]
+            good = [(i, b) for i, b in zip(ids, blobs, strict=True) if is_gif(b)]
             for (ident_, _), (w, h, images) in zip(good, read_gifs([b for _, b in good]), strict=True):
                 at, rows = 0, []
                 for k, (image, canvas) in enumerate(zip(images, compose(w, h, images), strict=True)):
@@ -358,15 +364,22 @@ FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string
 
 def payload_features(media: DataFrame) -> DataFrame:
     """Decode stored GIFs and derive digests and the summed colour histogram of their composed frames, all from what is
-    read back."""
+    read back. A null medium has null digests and no frames. One that is empty or no GIF has an empty payload and no frames;
+    of a broken one, what stands before the break counts."""
 
     def decode(batches):
         for batch in in_batches(batches, 4 << 20, "media"):
             blobs = batch.column("media").to_pylist()
+            whole = [k for k, b in enumerate(blobs) if is_gif(b)]
+            decoded = dict(zip(whole, read_gifs([blobs[k] for k in whole]), strict=True))
             rows = []
-            for doc, n, blob, (w, h, images) in zip(batch.column("doc_id").to_pylist(), batch.column("n_bytes").to_pylist(), blobs, read_gifs(blobs), strict=True):
+            for k, (doc, n, blob) in enumerate(zip(batch.column("doc_id").to_pylist(), batch.column("n_bytes").to_pylist(), blobs, strict=True)):
+                if blob is None:
+                    rows.append((doc, n, None, None, None, None, None, None, 0))
+                    continue
+                w, h, images = decoded.get(k, (0, 0, []))
                 payload = b"".join(i.samples.tobytes() for i in images)
-                histogram = sum(colour_histogram(c) for c in compose(w, h, images))
+                histogram = sum((colour_histogram(c) for c in compose(w, h, images)), np.zeros(65, np.int64))
                 feature = ",".join(f"{k}:{v}" for k, v in enumerate(histogram.tolist()) if v)
                 rows.append((doc, n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), len(blob), hashlib.sha256(blob).hexdigest(), feature, len(images)))
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32())

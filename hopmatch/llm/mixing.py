@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import carried, materialise
 
 #: Steps into which the rank range of a source is cut; only the step where the target is met is sorted.
 STEPS = 4096
@@ -42,8 +42,10 @@ def mix_sources(df: DataFrame, source: str, size: Column, ident: str, weights: t
     own, last. Null or empty texts have size 0 and are taken 0 times; repeated rows share U and are told apart by order
     only. Empty table: empty result.
 
-    Returns ident, ``carry``, size, source_size, target, copies, taken."""
-    rows = df.select(F.col(ident).alias("_id"), F.col(source).alias("source"), F.coalesce(size, F.lit(0)).cast("long").alias("size"), F.struct(F.col(ident).alias("own_id"), *[F.col(c) for c in carry]).alias("kept"))
+    Returns ident, ``carry``, size, source_size, target, copies, taken; a carried column of one of these names gets ``_own``
+    at its end."""
+    names = carried(carry, (ident, "size", "source_size", "target", "copies", "taken"))
+    rows = df.select(F.col(ident).alias("_id"), F.col(source).alias("source"), F.coalesce(size, F.lit(0)).cast("long").alias("size"), F.struct(F.col(ident).alias("_own_id"), *[F.col(c).alias(names[c]) for c in carry]).alias("kept"))
     rows = materialise(rows, "mix-rows")
     goals = source_targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), weights, most)
     ratio = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
@@ -62,7 +64,7 @@ def mix_sources(df: DataFrame, source: str, size: Column, ident: str, weights: t
     steps = steps.select("step_source", F.col("step").alias("cut"), "before")
     ranked = ranked.join(steps, F.col("source").eqNullSafe(F.col("step_source")), "left").drop("step_source")
     here = Window.partitionBy("source").orderBy("rank", "_id").rowsBetween(Window.unboundedPreceding, 0)
-    columns = [F.col("kept.own_id").alias(ident), *[F.col(f"kept.{c}").alias(c) for c in carry], "size", "source_size", "target"]
+    columns = [F.col("kept._own_id").alias(ident), *[F.col(f"kept.{c}") for c in names.values()], "size", "source_size", "target"]
     clear = ranked.filter(F.col("cut").isNull() | (F.col("step") != F.col("cut")))
     clear = clear.withColumn("extra", F.when((F.col("p") > 0) & (F.col("cut").isNull() | (F.col("step") < F.col("cut"))), 1).otherwise(0))
     edge = ranked.filter(F.col("step") == F.col("cut"))

@@ -8,7 +8,7 @@ from math import ceil, log2
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import carried, materialise
 
 LEAST = -(1 << 63)
 
@@ -51,13 +51,15 @@ def shard_records(df: DataFrame, key: str, size: Column, shards: int = 8, carry:
     sums within ranges and offsets of ranges.
 
     A null key sorts first; null or negative sizes count 0; repeated rows are kept; an empty table gives an empty result.
-    Returns ``carry`` columns and key, size, shard, slot (gapless from 0 within a shard, in key order); clashing names in
-    ``df`` are not looked at beyond ``key`` and ``carry``."""
+    Returns key, ``carry`` columns, size, shard, slot (gapless from 0 within a shard, in key order). A carried column of one
+    of these names gets ``_own`` at its end; other columns of ``df`` are not looked at. Ranges that four rounds could not
+    subdivide (rows of very unequal size) make larger tasks, no other result."""
+    names = carried(carry, (key, "size", "shard", "slot"))
     slim = df.select(
         F.coalesce(F.col(key).cast("long"), F.lit(LEAST)).alias("key"),
         F.greatest(F.coalesce(size, F.lit(0)), F.lit(0)).cast("long").alias("size"),
         F.monotonically_increasing_id().alias("uid"),
-        F.struct(F.col(key).alias("own_key"), *[F.col(c) for c in carry]).alias("kept"),
+        F.struct(F.col(key).alias("_key"), *[F.col(c).alias(names[c]) for c in carry]).alias("kept"),
     )
     slim = materialise(slim, "shard-rows")
     n, total = slim.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
@@ -92,7 +94,7 @@ def shard_records(df: DataFrame, key: str, size: Column, shards: int = 8, carry:
     ranked = materialise(ranked, "shard-ranks")
     first = ranked.groupBy("shard").agg(F.min("rank").alias("first"))
     out = ranked.join(F.broadcast(first), "shard")  # one row for each shard
-    return out.select(F.col("kept.own_key").alias(key), *[F.col(f"kept.{c}").alias(c) for c in carry], "size", "shard", (F.col("rank") - F.col("first")).alias("slot"))
+    return out.select(F.col("kept._key").alias(key), *[F.col(f"kept.{c}") for c in names.values()], "size", "shard", (F.col("rank") - F.col("first")).alias("slot"))
 
 
 def write_shards(df: DataFrame, path: str, key: str, size: Column, shards: int = 8, carry: tuple[str, ...] = ()) -> None:

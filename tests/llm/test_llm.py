@@ -68,7 +68,7 @@ def test_components(spark):
 
 
 def test_tokens(spark, docs):
-    memo, _ = token_output._memo(token_output.token_path())
+    memo, _ = token_output.encoder(token_output.token_path())
     got = by_id(token_output.encode_documents(spark, docs))
     start = 0
     for i, text, *_ in corpus():
@@ -78,7 +78,7 @@ def test_tokens(spark, docs):
 
 
 def test_pieces_equal_whole_texts():
-    memo, _ = token_output._memo(token_output.token_path())
+    memo, _ = token_output.encoder(token_output.token_path())
     dice = random.Random(1)
     parts = ["a", "É", "Σ", "σς", "İ", "'s", "'LL", "<|endoftext|>", "”.", "1", " ", " ", "́", "ß", "a.", "B,", "\x1c", "\x85", "\n", "don't.", "日本", "ª"]
     for _ in range(500):
