@@ -23,7 +23,7 @@ def shared_dir(spark: SparkSession) -> str:
     (in tests): it gets a new temporary folder, which executors of a cluster would not see."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not where:
-        if not spark.sparkContext.master.startswith("local["):
+        if spark.sparkContext.master.split("[")[0] != "local":
             raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         where = getattr(shared_dir, "own", None) or "file://" + tempfile.mkdtemp(prefix="hopmatch-")
         shared_dir.own = where

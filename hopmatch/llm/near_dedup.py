@@ -20,9 +20,6 @@ HALF, ROWS = 17, 3
 AGREE = 4
 #: Ids or pairs (16 bytes each) up to which a table is sent to every task; beyond, it is joined by a shuffle.
 BROADCAST_ROWS = 500_000
-#: Further rounds of heads, and heads of a bucket in each of them. They only spare the last join work: a second round
-#: closed 0.1 to 2.4 % of the rows that the first left open; what that does to the last join is not measured.
-ROUNDS, HEADS = 1, 6
 #: Words of a parity map: bit h of it is the parity of the shingles whose digest ends in h, 64 * PARITY bits in all.
 PARITY = 16
 #: Rows of an open bucket from which it is split by keys of DEEP_ROWS minhashes in DEEP tables: two texts at similarity
@@ -213,9 +210,9 @@ def near_duplicates(docs: DataFrame, crowd: int = CROWD) -> DataFrame:
     Steps: (1) rows of equal shingle sets collapse to their least id; (2) only representatives that share a key of either
     collection with another form table keys; (3) in each table bucket every member is a candidate against one of them (the
     first in one random order), which links most groups with one pair a member; (4) of buckets that still hold several
-    components, crowded ones (more than ``crowd`` rows) are split by longer keys; (5) members are candidates against a few
-    heads of the other components; (6) what is still open gives the pairs across components that size, keys and parity maps
-    allow; (7) candidates are confirmed on their full sets; components come from confirmed links alone.
+    components, crowded ones (more than ``crowd`` rows) are split by longer keys; (5) what is still open gives the pairs across
+    components that size, keys and parity maps allow; (6) candidates are confirmed on their full sets; components come from
+    confirmed links alone.
 
     Null or empty texts and texts without words: empty set, linked with nothing. Fewer than five words: the whole sequence
     is the set. Repeated rows share a component. Empty table: empty result. A row with a null id is compared with nothing:
@@ -233,25 +230,9 @@ def near_duplicates(docs: DataFrame, crowd: int = CROWD) -> DataFrame:
     sketches = materialise(_sketched(reps), "sketches")
     seen = materialise(_likely(_ordered(buckets.filter("doc_id <> head")), sketches), "star-pairs")
     links = materialise(_confirmed(docs, seen), "star-links")
-    open_ = buckets.select("key", "doc_id", "table")
-    for turn in range(ROUNDS + 1):
-        stars = materialise(connected_components(links), "star-components")
-        known = stars.withColumnRenamed("id", "doc_id")
-        placed = open_.select("key", "doc_id", "table").join(known, "doc_id", "left").select("key", "doc_id", "table", F.coalesce("component", "doc_id").alias("component"))
-        open_ = materialise(_repeated(placed, "key", "component"), "open-buckets")
-        if not turn:
-            open_ = _split(docs, open_, crowd)
-        if turn == ROUNDS:
-            break
-        order = [F.min(F.struct(F.xxhash64("doc_id", F.lit(100 * turn + h)).alias("order"), "doc_id", "component")).alias(f"h{h}") for h in range(HEADS)]
-        heads = open_.groupBy("key").agg(*order).select("key", F.explode(F.array(*[f"h{h}" for h in range(HEADS)])).alias("h")).select("key", F.col("h.doc_id").alias("head"), F.col("h.component").alias("of")).distinct()
-        pairs = _ordered(open_.join(heads, "key").filter("component <> of"))
-        pairs = materialise(_likely(pairs.join(seen, ["u", "v"], "left_anti"), sketches), "star-pairs")
-        more = materialise(_confirmed(docs, pairs), "star-links")
-        # the stars stand for all links so far
-        links, seen = stars.select(F.col("id").alias("u"), F.col("component").alias("v")).unionByName(more), seen.unionByName(pairs)
-        if more.isEmpty():
-            break
+    known = materialise(connected_components(links), "star-components").withColumnRenamed("id", "doc_id")
+    placed = buckets.select("key", "doc_id", "table").join(known, "doc_id", "left").select("key", "doc_id", "table", F.coalesce("component", "doc_id").alias("component"))
+    open_ = _split(docs, materialise(_repeated(placed, "key", "component"), "open-buckets"), crowd)
     short = [F.transform(x, lambda k: k.bitwiseAND(F.lit(0x7FFFFFFF).cast("long")).cast("int")).alias(x) for x in ("a", "b")]
     rest = open_.join(sketches, "doc_id").join(reps.select("doc_id", *short), "doc_id")
     # a pair shares many buckets: it is formed in that of its first equal key of either collection alone. Both sides have the
