@@ -1,6 +1,7 @@
 """The experiment sweeps as functions: each returns plain rows, ready to be averaged or plotted.
 
-``python -m hopmatch.experiments.suites <sf_dir> <effectiveness|strategies|updates>`` prints them."""
+``python -m hopmatch.experiments.suites <sf_dir> <effectiveness|strategies|updates|deletions|insertions>`` prints them. The
+queries ``exp_*`` and ``m_*`` hold what such sweeps find against SQL; here are the times, and patterns drawn from the graph."""
 
 from __future__ import annotations
 
@@ -16,6 +17,8 @@ from ..operators.generate import generate_pattern
 from ..operators.incremental import MatchState
 from ..operators.match import match
 from ..operators.reach import ReachLabels
+from ..operators.sweep import Steps
+from ..plans.lineage import materialise
 from ..sources import graphs
 from . import patterns
 
@@ -50,32 +53,36 @@ def strategies(graph: DataGraph, which=("matrix", "search", "labels", "frontier"
     began = time.perf_counter()
     labels = ReachLabels.build(graph)
     labels_s = time.perf_counter() - began
+    began = time.perf_counter()
+    steps = Steps.of(graph)
+    steps_s = time.perf_counter() - began
     out = []
     for s in which:
         began = time.perf_counter()
-        found = match(graph, pattern, s, index=index if s == "matrix" else None, labels=labels).raw.count()
+        found = match(graph, pattern, s, index=index if s == "matrix" else None, labels=labels, steps=steps).raw.count()
         took = time.perf_counter() - began
-        out.append({"strategy": s, "matches": found, "match_s": round(took, 2), "total_s": round(took + {"matrix": index_s, "labels": labels_s}.get(s, 0.0), 2)})
+        out.append({"strategy": s, "matches": found, "match_s": round(took, 2), "total_s": round(took + {"matrix": index_s, "labels": labels_s, "frontier": steps_s}.get(s, 0.0), 2)})
     if len({r["matches"] for r in out}) != 1:
         raise AssertionError(f"strategies disagree: {out}")
     return out
 
 
-def update_sweep(graph: DataGraph, wider: DataFrame, sizes=(400, 800, 1600, 3200), insert_share: float = 0.5, pattern=patterns.V2) -> tuple[list[dict], int | None]:
+def update_sweep(graph: DataGraph, wider: DataFrame, sizes=(4, 400, 800, 1600, 3200), insert_share: float = 0.5, pattern=patterns.V2) -> tuple[list[dict], int | None]:
     """Maintenance against matching anew (which pays for its distances), by update size; and the size where the latter
-    begins to win."""
+    begins to win. Each list is applied to the same state; its affected areas are counted after the clock has stopped."""
     state, out = MatchState.start(graph, pattern), []
     for n in sizes:
-        delta = updates.mixed(state.graph.plain_edges(), wider, n, insert_share)
+        delta = materialise(updates.mixed(state.graph.plain_edges(), wider, n, insert_share), "delta")
         began = time.perf_counter()
         update = state.apply(delta)
         update.after.raw.count()
         maintained = time.perf_counter() - began
+        changed = materialise(update.after.graph.plain_edges(), "edges")
         began = time.perf_counter()
-        fresh = MatchState.start(update.after.graph, pattern)
-        same = fresh.raw.exceptAll(update.after.raw).unionByName(update.after.raw.exceptAll(fresh.raw)).isEmpty()
+        fresh = MatchState.start(state.graph.with_edges(changed), pattern)
+        fresh.raw.count()
         anew = time.perf_counter() - began
-        if not same:
+        if not fresh.raw.exceptAll(update.after.raw).unionByName(update.after.raw.exceptAll(fresh.raw)).isEmpty():
             raise AssertionError("maintenance and matching anew disagree")
         out.append({"updates": n, "maintained_s": round(maintained, 2), "anew_s": round(anew, 2)} | {r["measure"]: r["n"] for r in metrics.affected(update).collect()})
     return out, metrics.crossover([(r["updates"], r["maintained_s"], r["anew_s"]) for r in out])
@@ -90,8 +97,8 @@ def main(sf_dir: str, what: str) -> None:
         print(*rows, failed, sep="\n")
     elif what == "strategies":
         print(*strategies(graph), sep="\n")
-    elif what == "updates":
-        rows, cross = update_sweep(graph, graphs.copurchase(spark, sf_dir, 0.02).edges.select(F.col("src"), F.col("dst")))
+    elif what in ("updates", "deletions", "insertions"):
+        rows, cross = update_sweep(graph, graphs.copurchase(spark, sf_dir, 0.02).edges.select(F.col("src"), F.col("dst")), insert_share={"updates": 0.5, "deletions": 0.0, "insertions": 1.0}[what])
         print(*rows, f"crossover: {cross}", sep="\n")
     else:
         raise SystemExit(__doc__)

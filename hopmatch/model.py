@@ -110,6 +110,21 @@ class Pattern:
         return replace(self, edges=(*self.edges, *edges))
 
 
+def side_by_side(patterns: list[Pattern], most: int = MOST_NODES) -> list[tuple[Pattern, list[int]]]:
+    """Patterns joined into few larger ones without common nodes, each of ``most`` nodes and edges at most, with the places of
+    their parts in the list. Nodes of the k-th part are called ``g<k>_<name>``; parts do not influence each other's largest
+    raw match."""
+    out: list[tuple[list[int], list[PatternNode], list[PatternEdge]]] = []
+    for k, p in enumerate(patterns):
+        if not out or len(out[-1][1]) + len(p.nodes) > most or len(out[-1][2]) + len(p.edges) > most:
+            out.append(([], [], []))
+        own, nodes, edges = out[-1]
+        own.append(k)
+        nodes += [replace(n, name=f"g{k}_{n.name}") for n in p.nodes]
+        edges += [replace(e, tail=f"g{k}_{e.tail}", head=f"g{k}_{e.head}") for e in p.edges]
+    return [(Pattern(tuple(nodes), tuple(edges)), own) for own, nodes, edges in out]
+
+
 @dataclass(frozen=True)
 class DataGraph:
     """vertices: vid and attribute columns (null: undefined); edges: src, dst, optionally color; edges are a set."""

@@ -15,9 +15,16 @@ MOST_PAIRS = 200_000_000
 
 def bounded(edges: DataFrame, hops: int | None, sources: DataFrame | None = None, targets: DataFrame | None = None, most_pairs: int = MOST_PAIRS) -> DataFrame:
     """Pairs within ``hops`` edges (None: any number) from ``sources`` (vid; default all) to ``targets``. Each turn joins
-    only the pairs found in the turn before and keeps those that are new, so a pair is expanded once."""
+    only the pairs found in the turn before and keeps those that are new, so a pair is expanded once. With targets and a
+    number of hops, a pair is kept only while a target is within the hops that are left."""
     edges = edges.select("src", "dst").distinct()
     start = edges if sources is None else edges.join(sources.select(F.col("vid").alias("src")).distinct(), "src", "left_semi")
+    left = None
+    if targets is not None and hops is not None and hops > 1:
+        ids = targets.select("vid").distinct()
+        back = set_frontier(edges, ids, hops - 1).unionByName(ids.withColumn("d", F.lit(0)))
+        left = materialise(back.groupBy(F.col("vid").alias("dst")).agg(F.min("d").alias("d")), "hops-left")
+        start = start.join(left, "dst").filter(F.col("d") < hops).select("src", "dst")
     new = materialise(start.withColumn("dist", F.lit(1)), "pairs")
     parts, hop = [new], 1
     known = new
@@ -26,6 +33,8 @@ def bounded(edges: DataFrame, hops: int | None, sources: DataFrame | None = None
     while hop < (hops or 1 << 30):
         hop += 1
         found = new.join(step, "dst").select("src", F.col("to").alias("dst")).distinct()
+        if left is not None:
+            found = found.join(left, "dst").filter(F.col("d") <= hops - hop).select("src", "dst")
         new = materialise(found.join(known.select("src", "dst"), ["src", "dst"], "left_anti").withColumn("dist", F.lit(hop)), "pairs")
         n = new.count()
         if not n:

@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import DataGraph, Pattern
-from ..plans.lineage import materialise
+from ..plans.lineage import counted, materialise, sent
 from ..plans.optimizer import normalize as normal_form
 from . import distance, maintain, updates
 from .candidates import candidates
@@ -17,6 +17,10 @@ from .refine import refine
 from .search import keep_witnessed
 
 
+#: Updates after which the index and the edges are written anew; before, changes lie beside them.
+LAYERS = 6
+
+
 @dataclass
 class MatchState:
     """A pattern's raw state over a graph, with the distance index it rests on. The raw state is kept while the visible
@@ -28,6 +32,7 @@ class MatchState:
     cand: DataFrame
     raw: DataFrame
     hops: int | None
+    layers: int = 0
 
     @classmethod
     def start(cls, graph: DataGraph, pattern: Pattern, hops: int | None = None, window: bool = True) -> MatchState:
@@ -49,20 +54,23 @@ class MatchState:
 
     def apply(self, delta: DataFrame) -> Update:
         """The state after an update list. Increased distances come first and shrink the state; decreased ones then let it
-        grow: level by level for patterns without cycles, by an optimistic set that is refined again for others."""
+        grow: level by level for patterns without cycles, by an optimistic set that is refined again for others. Index and
+        edges are read, and rewritten only every LAYERS updates."""
         net = materialise(updates.normalize(delta, self.graph.plain_edges()), "net")
         m = maintain.maintain(self.index, self.graph.plain_edges(), net, self.hops)
-        graph = self.graph.with_edges(materialise(updates.applied(self.graph.plain_edges(), net), "edges"))
-        longer, shorter = (m.changed.filter(c) for c in ("new_dist is null or new_dist > old_dist", "old_dist is null or new_dist < old_dist"))
+        index, edges, layers = m.index, updates.applied(self.graph.plain_edges(), net), self.layers + 1
+        if layers >= LAYERS:
+            index, edges, layers = materialise(index, "index"), materialise(edges, "edges"), 0
+        graph = self.graph.with_edges(edges)
+        relevant = relevant_pairs(self.pattern, m.changed, self.cand, self.cand, m.rows)
         raw = self.raw
-        suspects = relevant_pairs(self.pattern, longer, raw, raw)
-        if not suspects.isEmpty():
-            raw = self._shrink(graph, m.index, raw, suspects)
-        proposals = relevant_pairs(self.pattern, shorter, self.cand, self.cand)
-        if not proposals.isEmpty():
-            raw = self._grow(graph, m.index, raw, proposals)
-        raw = materialise(raw, "raw")
-        return Update(self, MatchState(graph, self.pattern, m.index, self.cand, raw, self.hops), net, m.changed)
+        shrunk = relevant.filter("farther").select("pedge", "x").distinct()
+        if not shrunk.isEmpty():
+            raw = self._shrink(graph, index, raw, shrunk)
+        grown = relevant.filter("not farther").select("pedge", "x").distinct()
+        if not grown.isEmpty():
+            raw = self._grow(graph, index, raw, grown)
+        return Update(self, MatchState(graph, self.pattern, index, self.cand, raw, self.hops, layers), net, m.changed)
 
     def apply_sequential(self, delta: DataFrame) -> MatchState:
         """One update at a time, in order: the reference that ``apply`` is tested against."""
@@ -71,49 +79,76 @@ class MatchState:
             state = state.apply(state.graph.spark.createDataFrame([tuple(r)], "seq long, op string, src long, dst long")).after
         return state
 
+    def with_vertices(self, more: DataFrame | None = None, gone: DataFrame | None = None) -> MatchState:
+        """After deleting vertices ``gone`` (vid) with their edges, and adding vertices ``more`` (vid and attributes) that
+        have none yet: an added vertex joins the state where its pattern node has no out-edges."""
+        state, vertices = self, self.graph.vertices
+        if gone is not None:
+            graph, delta = updates.remove_vertices(self.graph, gone)
+            state, vertices = self.apply(delta).after, graph.vertices
+            ids = gone.select("vid").distinct()
+            state = replace(state, cand=materialise(state.cand.join(ids, "vid", "left_anti").select("pnode", "vid"), "candidates"), raw=materialise(state.raw.join(ids, "vid", "left_anti").select("pnode", "vid"), "raw"))
+        if more is not None:
+            new = materialise(candidates(DataGraph(more, state.graph.edges), state.pattern).join(state.cand, ["pnode", "vid"], "left_anti"), "candidates")
+            vertices = vertices.unionByName(more, allowMissingColumns=True)
+            free = [n.name for n in state.pattern.nodes if not state.pattern.out_edges(n.name)]
+            state = replace(state, cand=materialise(state.cand.unionByName(new), "candidates"), raw=materialise(state.raw.unionByName(new.filter(F.col("pnode").isin(free))), "raw"))
+        return replace(state, graph=DataGraph(vertices, state.graph.edges))
+
     def on_delete(self, src: int, dst: int) -> Update:
         return self.apply(self.graph.spark.createDataFrame([(0, "-", src, dst)], "seq long, op string, src long, dst long"))
 
     def on_insert(self, src: int, dst: int) -> Update:
         return self.apply(self.graph.spark.createDataFrame([(0, "+", src, dst)], "seq long, op string, src long, dst long"))
 
-    def _shrink(self, graph: DataGraph, index: DataFrame, raw: DataFrame, suspects: DataFrame) -> DataFrame:
-        """Removal rounds from the tails of suspects, each round looking only at tails that lean on what just fell."""
+    def _shrink(self, graph: DataGraph, index: DataFrame, raw: DataFrame, asked: DataFrame) -> DataFrame:
+        """Removal rounds from the tails of changed pairs, each round looking only at tails that lean on what just fell."""
         pattern = self.pattern
         spec = _spec(graph, pattern)
-        asked = materialise(suspects.select("pedge", "x").distinct(), "asked")
-        while not asked.isEmpty():
-            met = _witnessed(spec, index, raw, asked)
-            fallen = materialise(asked.join(met, ["pedge", "x"], "left_anti").join(spec, "pedge").select(F.col("tail").alias("pnode"), F.col("x").alias("vid")).distinct().join(raw, ["pnode", "vid"], "left_semi"), "fallen")
-            if fallen.isEmpty():
+        asked, n = counted(asked, "asked")
+        while n:
+            met = _witnessed(spec, index, raw, asked, n)
+            fallen, many = counted(asked.join(met, ["pedge", "x"], "left_anti").join(spec, "pedge").select(F.col("tail").alias("pnode"), F.col("x").alias("vid")).distinct().join(raw, ["pnode", "vid"], "left_semi"), "fallen")
+            if not many:
                 break
-            raw = materialise(raw.join(fallen, ["pnode", "vid"], "left_anti"), "raw")
-            lean = spec.join(fallen.select(F.col("pnode").alias("head"), F.col("vid").alias("dst")), "head").join(index, "dst").filter("dist <= bound")
+            raw = materialise(raw.join(sent(fallen, many), ["pnode", "vid"], "left_anti"), "raw")
             tails = raw.select(F.col("pnode").alias("tail"), F.col("vid").alias("src"))
-            asked = materialise(lean.join(tails, ["tail", "src"], "left_semi").select("pedge", F.col("src").alias("x")).distinct(), "asked")
+            asked, n = counted(_leaning(spec, index, fallen, many).join(tails, ["tail", "src"], "left_semi").select("pedge", F.col("src").alias("x")).distinct(), "asked")
         return raw
 
     def _grow(self, graph: DataGraph, index: DataFrame, raw: DataFrame, proposals: DataFrame) -> DataFrame:
+        """Admissions from the tails of ``proposals`` (pedge, x). Without cycles they go on only from what was admitted, so
+        the work follows the growth of the match."""
         pattern = self.pattern
         spec = _spec(graph, pattern)
         can = self.cand.join(raw, ["pnode", "vid"], "left_anti")
-        seeds = proposals.join(spec, "pedge").select(F.col("tail").alias("pnode"), F.col("x").alias("vid")).distinct().join(can, ["pnode", "vid"], "left_semi")
-        # closed backward over support: everything whose admission could follow from the seeds'
-        reach = materialise(seeds, "optimistic")
-        new = reach
-        while not new.isEmpty():
-            lean = spec.join(new.select(F.col("pnode").alias("head"), F.col("vid").alias("dst")), "head").join(index, "dst").filter("dist <= bound").select(F.col("tail").alias("pnode"), F.col("src").alias("vid")).distinct()
-            new = materialise(lean.join(can, ["pnode", "vid"], "left_semi").join(reach, ["pnode", "vid"], "left_anti"), "optimistic")
+        seeds = proposals.join(spec, "pedge").select(F.col("tail").alias("pnode"), F.col("x").alias("vid")).distinct()
+        if pattern.levels is None:
+            return self._regrow(graph, index, raw, seeds.join(can, ["pnode", "vid"], "left_semi"), can)
+        for level in pattern.levels[1:]:
+            some, n = counted(seeds.filter(F.col("pnode").isin(level)).distinct().join(can, ["pnode", "vid"], "left_semi"), "proposed")
+            if not n:
+                continue
+            asked = some.join(spec, F.col("pnode") == F.col("tail")).select("pedge", F.col("vid").alias("x"))
+            admitted, many = counted(keep_witnessed(pattern, some, _witnessed(spec, index, raw, asked, n * len(pattern.edges))), "admitted")
+            if many:
+                raw = materialise(raw.unionByName(admitted), "raw")
+                seeds = seeds.unionByName(_leaning(spec, index, admitted, many).select(F.col("tail").alias("pnode"), F.col("src").alias("vid")))
+        return raw
+
+    def _regrow(self, graph: DataGraph, index: DataFrame, raw: DataFrame, seeds: DataFrame, can: DataFrame) -> DataFrame:
+        """With cycles, rows may be admitted only together: everything whose admission could follow from the seeds' is taken
+        in, and the whole is refined again."""
+        pattern = self.pattern
+        spec = _spec(graph, pattern)
+        new, n = counted(seeds, "optimistic")
+        reach = new
+        while n:
+            lean = _leaning(spec, index, new, n).select(F.col("tail").alias("pnode"), F.col("src").alias("vid")).distinct()
+            new, n = counted(lean.join(can, ["pnode", "vid"], "left_semi").join(reach, ["pnode", "vid"], "left_anti"), "optimistic")
             reach = reach.unionByName(new)
-        if pattern.levels is not None:
-            for level in pattern.levels:
-                some = materialise(reach.filter(F.col("pnode").isin(level)), "level")
-                asked = some.join(spec, F.col("pnode") == F.col("tail")).select("pedge", F.col("vid").alias("x"))
-                raw = materialise(raw.unionByName(keep_witnessed(pattern, some, _witnessed(spec, index, raw, asked))), "raw")
-            return raw
         both = materialise(raw.unionByName(reach), "optimistic")
-        out, _ = refine(graph, pattern, both, _support(graph, pattern, index, both, both))
-        return out
+        return refine(graph, pattern, both, _support(graph, pattern, index, both, both))[0]
 
 
 @dataclass
@@ -140,18 +175,25 @@ def _support(graph: DataGraph, pattern: Pattern, index: DataFrame, tails: DataFr
     return index.join(tail, "src").filter("dist <= bound").join(head, ["head", "dst"]).select("pedge", F.col("src").alias("x"), F.col("dst").alias("y")).distinct()
 
 
-def _witnessed(spec: DataFrame, index: DataFrame, raw: DataFrame, asked: DataFrame) -> DataFrame:
+def _leaning(spec: DataFrame, index: DataFrame, heads: DataFrame, n: int) -> DataFrame:
+    """(pedge, tail, src, ...): rows within an edge's bound of its ``heads`` (pnode, vid)."""
+    asked = spec.join(heads.select(F.col("pnode").alias("head"), F.col("vid").alias("dst")), "head")
+    return index.join(sent(asked, n * 4), "dst").filter("dist <= bound")
+
+
+def _witnessed(spec: DataFrame, index: DataFrame, raw: DataFrame, asked: DataFrame, n: int) -> DataFrame:
     """Those of ``asked`` (pedge, x) with a live witness."""
-    near = asked.join(spec, "pedge").join(index.select(F.col("src").alias("x"), F.col("dst").alias("y"), "dist"), "x").filter("dist <= bound")
+    near = index.select(F.col("src").alias("x"), F.col("dst").alias("y"), "dist").join(sent(asked.join(spec, "pedge"), n), "x").filter("dist <= bound")
     return near.join(raw.select(F.col("pnode").alias("head"), F.col("vid").alias("y")), ["head", "y"], "left_semi").select("pedge", "x").distinct()
 
 
-def relevant_pairs(pattern: Pattern, changed: DataFrame, tails: DataFrame, heads: DataFrame) -> DataFrame:
-    """(pedge, x, y): changed pairs that cross a pattern edge's bound between rows of ``tails`` and ``heads``."""
-    spark = changed.sparkSession
-    rows = [(k, e.tail, e.head, e.hi if e.hi is not None else 1 << 30) for k, e in enumerate(pattern.edges)]
-    spec = F.broadcast(spark.createDataFrame(rows or [(-1, "", "", 0)], "pedge int, tail string, head string, bound int"))
-    tail = tails.select(F.col("pnode").alias("tail"), F.col("vid").alias("src")).join(spec, "tail")
-    crossing = (F.coalesce(F.col("old_dist") <= F.col("bound"), F.lit(False))) != (F.coalesce(F.col("new_dist") <= F.col("bound"), F.lit(False)))
-    head = heads.select(F.col("pnode").alias("head"), F.col("vid").alias("dst"))
-    return materialise(changed.join(tail, "src").filter(crossing).join(head, ["head", "dst"], "left_semi").select("pedge", F.col("src").alias("x"), F.col("dst").alias("y")), "relevant")
+def relevant_pairs(pattern: Pattern, changed: DataFrame, tails: DataFrame, heads: DataFrame, rows: int = 1 << 40) -> DataFrame:
+    """(pedge, x, y, farther): changed pairs that cross a pattern edge's bound between rows of ``tails`` and ``heads``, and
+    whether they leave it. ``rows``: how many changed pairs there are, if known."""
+    spec = [(k, e.tail, e.head, e.hi if e.hi is not None else 1 << 30) for k, e in enumerate(pattern.edges)]
+    spec = F.broadcast(changed.sparkSession.createDataFrame(spec or [(-1, "", "", 0)], "pedge int, tail string, head string, bound int"))
+    within = [F.coalesce(F.col(c) <= F.col("bound"), F.lit(False)) for c in ("old_dist", "new_dist")]
+    crossing = sent(changed, rows).join(spec, within[0] != within[1]).select("pedge", "tail", "head", "src", "dst", within[0].alias("farther"))
+    near = tails.select(F.col("pnode").alias("tail"), F.col("vid").alias("src")).join(crossing, ["tail", "src"])
+    far = heads.select(F.col("pnode").alias("head"), F.col("vid").alias("dst"))
+    return materialise(near.join(far, ["head", "dst"], "left_semi").select("pedge", F.col("src").alias("x"), F.col("dst").alias("y"), "farther"), "relevant")

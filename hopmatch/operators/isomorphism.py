@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.predicates import node_column
-from ..model import DataGraph, Pattern
+from ..model import DataGraph, Pattern, PatternNode
 from ..plans.lineage import materialise
 
 
+#: Rows of a product of unconnected pieces that are accepted.
+MOST_PRODUCT = 50_000_000
+
+
 def _order(pattern: Pattern, sizes: dict[str, int] | None) -> list[str]:
     """Each node after the first touches an earlier one where possible; small candidate sets first if sizes are known."""
     names = [n.name for n in pattern.nodes]
@@ -33,6 +39,16 @@ def _domains(graph: DataGraph, pattern: Pattern, lookahead: bool) -> dict[str, D
         for degrees, need in ((out_deg, len({e.head for e in pattern.edges if e.tail == name and e.head != name})), (in_deg, len({e.tail for e in pattern.edges if e.head == name and e.tail != name}))):
             if need:
                 domains[name] = domains[name].join(degrees.filter(F.col("d") >= need), "vid", "left_semi")
+    # neighbours of one kind: as many different ones as the pattern node has with the same condition
+    for n in pattern.nodes:
+        for out in (True, False):
+            kinds = Counter(pattern.nodes[pattern.index[m]].atoms for m in {(e.head if out else e.tail) for e in pattern.edges if (e.tail if out else e.head) == n.name} - {n.name})
+            for atoms, need in kinds.items():
+                if need > 1:
+                    near, far = ("src", "dst") if out else ("dst", "src")
+                    fit = graph.vertices.filter(node_column(PatternNode("", atoms))).select(F.col("vid").alias(far))
+                    rich = real.join(fit, far, "left_semi").groupBy(F.col(near).alias("vid")).agg(F.count("*").alias("d")).filter(F.col("d") >= need)
+                    domains[n.name] = domains[n.name].join(rich, "vid", "left_semi")
     # mutual semi-joins along the pattern's edges: a vertex needs a neighbour in each neighbouring domain
     for _ in range(2):
         domains = {n: materialise(d, "domain") for n, d in domains.items()}
@@ -47,7 +63,9 @@ def _domains(graph: DataGraph, pattern: Pattern, lookahead: bool) -> dict[str, D
 def isomorphisms(graph: DataGraph, pattern: Pattern, method: str = "enumerate", induced: bool = False) -> DataFrame:
     """One row for each embedding, a column for each pattern node: pattern edges are edges, different nodes are different
     vertices; ``induced``: pairs without a pattern edge have no edge either. ``lookahead`` first prunes each node's domain
-    by degrees and by its neighbours' domains, and starts from the smallest."""
+    by degrees, by numbers of neighbours of a kind and by its neighbours' domains, starts from the smallest, and before each
+    extension narrows the domains ahead to neighbours of what is placed. A pattern in several pieces has the product of
+    their embeddings, which is refused beyond MOST_PRODUCT rows."""
     if method not in ("enumerate", "lookahead"):
         raise ValueError(f"unknown method {method!r}")
     domains = _domains(graph, pattern, method == "lookahead")
@@ -61,7 +79,10 @@ def isomorphisms(graph: DataGraph, pattern: Pattern, method: str = "enumerate",
         link = next((e for e in pattern.edges if name in (e.tail, e.head) and ({e.tail, e.head} - {name}) & set(placed)), None)
         domain = domains[name].withColumnRenamed("vid", name)
         if link is None:
-            out = out.crossJoin(domain)  # a pattern in several pieces has the product of their embeddings
+            out = materialise(out, "embeddings")
+            if out.count() * domain.count() > MOST_PRODUCT:
+                raise ValueError(f"more than {MOST_PRODUCT} rows: match the pieces of the pattern apart")
+            out = out.crossJoin(domain)
         elif link.head == name:
             out = out.join(edges.select(F.col("src").alias(link.tail), F.col("dst").alias(name)), link.tail).join(domain, name, "left_semi")
         else:
@@ -72,6 +93,14 @@ def isomorphisms(graph: DataGraph, pattern: Pattern, method: str = "enumerate",
         out = out.filter(apart)
         placed.append(name)
         out = _closed(out, edges, pattern, placed, link)
+        if method == "lookahead" and len(placed) < len(order):
+            out = materialise(out, "embeddings")
+            here = out.select(F.col(name).alias("at")).distinct()
+            for e in pattern.edges:
+                ahead, near, far = (e.head, "src", "dst") if e.tail == name else (e.tail, "dst", "src")
+                if name in (e.tail, e.head) and ahead not in placed:
+                    step = edges.select(F.col(near).alias("at"), F.col(far).alias("vid")).join(here, "at", "left_semi").select("vid")
+                    domains[ahead] = domains[ahead].join(step, "vid", "left_semi")
     if induced:
         has = {(e.tail, e.head) for e in pattern.edges}
         for a in placed:

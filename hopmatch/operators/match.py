@@ -8,7 +8,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import DataGraph, Pattern
+from ..model import DataGraph, Pattern, side_by_side
 from ..plans.lineage import materialise
 from ..plans.optimizer import choose_strategy, impossible, normalize
 from . import distance
@@ -17,7 +17,7 @@ from .reach import ReachLabels, labels_refine
 from .refine import refine
 from .search import search_refine
 from .support import edge_pairs, support_pairs
-from .sweep import sweep
+from .sweep import Steps, sweep
 
 STRATEGIES = ("support", "matrix", "search", "labels", "frontier")
 
@@ -44,12 +44,13 @@ class MatchResult:
         return self.relation().groupBy("pnode").agg(F.count("*").alias("n"))
 
 
-def match(graph: DataGraph, pattern: Pattern, strategy: str = "support", *, index: DataFrame | None = None, labels: ReachLabels | None = None, early_exit: bool = False, prune_sinks: bool = True) -> MatchResult:
+def match(graph: DataGraph, pattern: Pattern, strategy: str = "support", *, index: DataFrame | None = None, labels: ReachLabels | None = None, steps: Steps | None = None, early_exit: bool = False, prune_sinks: bool = True) -> MatchResult:
     """The unique largest match of ``pattern`` in ``graph``.
 
     ``support``: bounded distances from candidate tails to candidate heads, then counters; ``matrix``: the same over a
     distance ``index`` of all pairs (built here unless given); ``search``: breadth-first on the fly; ``labels``: the same
-    behind reachability labels; ``frontier``: no pairs (for graphs of any size); ``auto``: by estimated pairs."""
+    behind reachability labels; ``frontier``: no pairs (for graphs of any size; ``steps``: its edge table, built here unless
+    given); ``auto``: by estimated pairs. Whatever is built here is counted in ``metrics["total_s"]``, not in ``match_s``."""
     began = time.perf_counter()
     pattern = normalize(pattern)
     masks = candidate_masks(graph, pattern, prune_sinks)
@@ -61,7 +62,9 @@ def match(graph: DataGraph, pattern: Pattern, strategy: str = "support", *, inde
         strategy = choose_strategy(pattern, sizes, graph.vertices.count(), graph.edges.count())
     metrics["strategy"] = strategy
     if strategy == "frontier":
-        kept, metrics["rounds"] = sweep(graph, pattern, masks)
+        steps = steps or Steps.of(graph)
+        metrics["index_s"] = time.perf_counter() - began
+        kept, metrics["rounds"] = sweep(graph, pattern, masks, steps=steps)
         out = mask_to_rows(kept, pattern)
     else:
         alive = materialise(mask_to_rows(masks, pattern), "candidates")
@@ -88,6 +91,12 @@ def matches(graph: DataGraph, pattern: Pattern, strategy: str = "support") -> bo
     return match(graph, pattern, strategy, early_exit=True).matches()
 
 
+def union(one: DataFrame, other: DataFrame) -> DataFrame:
+    """The union of two relations (pnode, vid). If both satisfy a pattern's conditions, so does their union: each row keeps
+    its witnesses. So the largest match is unique, and every match is part of it."""
+    return one.select("pnode", "vid").unionByName(other.select("pnode", "vid")).distinct()
+
+
 def simulate(graph: DataGraph, pattern: Pattern) -> MatchResult:
     """Plain simulation: every pattern edge is one edge; no distance work."""
     if not pattern.is_plain_simulation:
@@ -111,25 +120,66 @@ def match_many(graph: DataGraph, patterns: list[Pattern], index: DataFrame | Non
     return {p.name or str(k): match(graph, p, index=index) for k, p in enumerate(patterns)}
 
 
+def match_together(graph: DataGraph, patterns: list[Pattern], strategy: str = "frontier") -> DataFrame:
+    """(pattern, pnode, vid): the visible matches of many patterns, ``pattern`` being a place in the list. The patterns are
+    put side by side, so that one pass serves as many of them as fit into a mask."""
+    graph, out = graph.prepared(), None
+    steps = Steps.of(graph) if strategy == "frontier" else None
+    able = [k for k, p in enumerate(patterns) if not impossible(p)]
+    for joined, places in side_by_side([normalize(patterns[k]) for k in able]):
+        raw = materialise(match(graph, joined, strategy, steps=steps).raw, "together")
+        parts = raw.select(F.regexp_extract("pnode", r"^g(\d+)_", 1).cast("int").alias("place"), F.regexp_extract("pnode", r"^g\d+_(.*)$", 1).alias("pnode"), "vid")
+        sizes = F.broadcast(graph.spark.createDataFrame([(at, able[at], len(patterns[able[at]].nodes)) for at in places], "place int, pattern int, nodes int"))
+        parts = parts.join(sizes, "place").select("pattern", "pnode", "vid", "nodes")
+        whole = parts.groupBy("pattern", "nodes").agg(F.countDistinct("pnode").alias("seen")).filter("seen = nodes")
+        one = parts.join(F.broadcast(whole.select("pattern")), "pattern", "left_semi").select("pattern", "pnode", "vid")
+        out = one if out is None else out.unionByName(one)
+    return out if out is not None else graph.spark.createDataFrame([], "pattern int, pnode string, vid long")
+
+
+def result_sizes(graph: DataGraph, patterns: list[Pattern], matches: DataFrame) -> DataFrame:
+    """(pattern, vertices, edges) of the witnessed result graphs of ``matches`` (as ``match_together`` gives them), together:
+    an edge of a result graph is one pair of vertices, whatever pattern edges it witnesses."""
+    out = matches.groupBy("pattern").agg(F.countDistinct("vid").alias("vertices"))
+    pairs = None
+    for joined, own in side_by_side([normalize(p) for p in patterns]):
+        alive = materialise(matches.filter(F.col("pattern").isin(own)).select(F.concat(F.lit("g"), F.col("pattern"), F.lit("_"), F.col("pnode")).alias("pnode"), "vid"), "alive")
+        owner = graph.spark.createDataFrame([(k, int(e.tail[1 : e.tail.index("_")])) for k, e in enumerate(joined.edges)] or [(-1, -1)], "pedge int, pattern int")
+        one = edge_pairs(graph, joined, alive).join(F.broadcast(owner), "pedge").select("pattern", "x", "y").distinct()
+        pairs = one if pairs is None else pairs.unionByName(one)
+    edges = pairs.groupBy("pattern").agg(F.count("*").alias("edges"))
+    return out.join(edges, "pattern", "left").select("pattern", "vertices", F.coalesce("edges", F.lit(0).cast("long")).alias("edges"))
+
+
 def result_graph(result: MatchResult, witness: str = "bounded") -> tuple[DataFrame, DataFrame]:
     """Vertices (vid, pnodes) and edges (src, dst, p_from, p_to, dist) of the result graph. ``literal``: an edge for every
-    pattern edge and pair of its matches; ``bounded``: only pairs that witness it, with their distance."""
+    pattern edge and pair of its matches (refused beyond MOST_PAIRS); ``bounded``: only pairs that witness it, with their
+    distance."""
     relation = materialise(result.relation(), "relation")
     pattern = result.pattern
     vertices = relation.groupBy("vid").agg(F.sort_array(F.collect_set("pnode")).alias("pnodes"))
     spec = F.broadcast(result.graph.spark.createDataFrame([(k, e.tail, e.head) for k, e in enumerate(pattern.edges)] or [(-1, "", "")], "pedge int, p_from string, p_to string"))
     if witness == "literal":
+        n = {r["pnode"]: r["n"] for r in relation.groupBy("pnode").agg(F.count("*").alias("n")).collect()}
+        if sum(n.get(e.tail, 0) * n.get(e.head, 0) for e in pattern.edges) > distance.MOST_PAIRS:
+            raise ValueError(f"more than {distance.MOST_PAIRS} pairs: take the witnessed result graph")
         tail, head = relation.select(F.col("pnode").alias("p_from"), F.col("vid").alias("src")), relation.select(F.col("pnode").alias("p_to"), F.col("vid").alias("dst"))
         return vertices, spec.join(tail, "p_from").join(head, "p_to").select("src", "dst", "p_from", "p_to", F.lit(None).cast("int").alias("dist")).distinct()
     pairs = edge_pairs(result.graph, pattern, relation)
     return vertices, pairs.join(spec, "pedge").select(F.col("x").alias("src"), F.col("y").alias("dst"), "p_from", "p_to", "dist").distinct()
 
 
-def check_match(graph: DataGraph, pattern: Pattern, relation: DataFrame) -> DataFrame:
-    """What is wrong with a given relation: (pnode, vid, problem) for rows that fail their condition or lack a witness."""
+def check_match(graph: DataGraph, pattern: Pattern, relation: DataFrame, maximal: bool = False) -> DataFrame:
+    """What is wrong with a given relation: (pnode, vid, problem) for rows that fail their condition or lack a witness for an
+    edge of the pattern as it is given; with ``maximal``, also for rows of the largest match that it leaves out."""
+    relation = materialise(relation.select("pnode", "vid").distinct(), "relation")
     cand = mask_to_rows(candidate_masks(graph, pattern), pattern)
-    failing = relation.join(cand, ["pnode", "vid"], "left_anti").withColumn("problem", F.lit("condition"))
-    support = support_pairs(graph, pattern, materialise(relation.select("pnode", "vid").distinct(), "relation"))
-    spec = F.broadcast(graph.spark.createDataFrame([(k, e.tail) for k, e in enumerate(pattern.edges)] or [(-1, "")], "pedge int, pnode string"))
-    unwitnessed = relation.join(spec, "pnode").join(support.select("pedge", F.col("x").alias("vid")).distinct(), ["pedge", "vid"], "left_anti")
-    return failing.unionByName(unwitnessed.select("pnode", "vid", F.concat(F.lit("edge "), F.col("pedge").cast("string")).alias("problem")))
+    found = relation.join(cand, ["pnode", "vid"], "left_anti").withColumn("problem", F.lit("condition"))
+    if pattern.edges:
+        support = support_pairs(graph, pattern, relation)
+        spec = F.broadcast(graph.spark.createDataFrame([(k, e.tail) for k, e in enumerate(pattern.edges)], "pedge int, pnode string"))
+        alone = relation.join(spec, "pnode").join(support.select("pedge", F.col("x").alias("vid")).distinct(), ["pedge", "vid"], "left_anti")
+        found = found.unionByName(alone.select("pnode", "vid", F.concat(F.lit("edge "), F.col("pedge").cast("string")).alias("problem")))
+    if maximal:
+        found = found.unionByName(match(graph, pattern).raw.join(relation, ["pnode", "vid"], "left_anti").select("pnode", "vid", F.lit("left out").alias("problem")))
+    return found

@@ -120,6 +120,7 @@ class ReachLabels:
         return pairs.join(one, "x").join(two, "y").filter((same & F.col("cyclic")) | (~same & F.arrays_overlap("hubs_out", "hubs_in"))).select(*pairs.columns)
 
     def condensation(self) -> DataFrame:
+        """Components as the labels have them; ``condense.condense`` finds them without labels, at any size."""
         return self.labels.select("vid", "comp", "cyclic")
 
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import DataGraph
+from ..plans.lineage import sent
 
 
 def normalize(delta: DataFrame, edges: DataFrame) -> DataFrame:
@@ -13,13 +14,14 @@ def normalize(delta: DataFrame, edges: DataFrame) -> DataFrame:
     inserting what is there and deleting what is not are dropped."""
     last = Window.partitionBy("src", "dst").orderBy(F.col("seq").desc())
     net = delta.withColumn("k", F.row_number().over(last)).filter("k = 1").select("op", "src", "dst")
-    there = edges.select("src", "dst").distinct().withColumn("there", F.lit(True))
+    named = sent(delta.select("src", "dst").distinct(), delta.count())
+    there = edges.select("src", "dst").join(named, ["src", "dst"], "left_semi").distinct().withColumn("there", F.lit(True))
     net = net.join(there, ["src", "dst"], "left")
     return net.filter("(op = '+' and there is null) or (op = '-' and there)").select("op", "src", "dst")
 
 
 def applied(edges: DataFrame, net: DataFrame) -> DataFrame:
-    gone = net.filter("op = '-'").select("src", "dst")
+    gone = sent(net.filter("op = '-'").select("src", "dst"), net.count())
     return edges.select("src", "dst").join(gone, ["src", "dst"], "left_anti").unionByName(net.filter("op = '+'").select("src", "dst"))
 
 

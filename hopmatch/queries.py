@@ -4,14 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .experiments import patterns as P
-from .model import DataGraph, Pattern
+from .model import Atom, DataGraph, Pattern, PatternEdge, PatternNode
 from .operators import candidates as cands
 from .operators import distance, isomorphism, support
 from .operators.match import match, match_many, result_graph, simulate
+from .operators.reach import ReachLabels
 from .plans import sqlgen
 from .sources import graph_sql as S
 from .sources import graphs as B
@@ -292,6 +293,15 @@ def _inc(gone: int, more: int, pattern: Pattern) -> tuple[Query, str]:
 add("inc_delete", *_inc(1, 0, P.V2))
 add("inc_insert", *_inc(0, 1, P.V2))
 add("inc_batch", *_inc(80, 80, P.V2))
+
+
+def _recomputed(s: SparkSession, d: str) -> DataFrame:
+    """The same answer as inc_batch's, from a new index and a new match over the changed graph."""
+    g, delta = _delta(s, d, 80, 80)
+    return MatchState.start(updates.apply(g, delta)[0], P.V2).relation()
+
+
+add("inc_recompute", _recomputed, _inc(80, 80, P.V2)[1])
 add("inc_delete_only", *_inc(150, 0, P.V2))
 add("inc_insert_only", *_inc(0, 150, P.V2))
 add("inc_cyclic_reseed", *_inc(40, 2000, P.V1))
@@ -352,55 +362,265 @@ _CROSS = " OR ".join(f"(c.src IN (SELECT vid FROM cand WHERE pnode = '{e.tail}')
 add("m_aff_relevant", _relevant, f"WITH c AS ({_aff1(80, 80)[1]}), cand AS ({_cand_sql(S.copurchase(), P.V2)}) SELECT 'relevant' AS measure, count(*) AS n FROM c WHERE {_CROSS}")
 
 
-def _vary_edges(s: SparkSession, d: str) -> DataFrame:
-    g, out = B.copurchase(s, d, 0.03).prepared(), None
-    for n, p in enumerate(_GROWN):
-        one = match(g, p, "frontier").relation().agg(F.lit(n).alias("added"), F.count("*").alias("matches"))
-        out = one if out is None else out.unionByName(one)
-    return out
+# experiments: many patterns in one pass, checked pattern by pattern
+from .experiments import pool  # noqa: E402
+from .operators.match import match_together, result_sizes  # noqa: E402
+
+_C3 = lambda s, d: B.copurchase(s, d, 0.03)
+
+
+def _counted(build: Callable[[SparkSession, str], DataGraph], patterns: dict, name: str) -> Query:
+    """Of each pattern its key, all matches, and its nodes that have one."""
+
+    def query(s: SparkSession, d: str) -> DataFrame:
+        found = match_together(build(s, d), list(patterns.values())).groupBy("pattern").agg(F.count("*").alias("matches"), F.countDistinct("pnode").alias("matched_nodes"))
+        keys = s.createDataFrame([(k, int(key)) for k, key in enumerate(patterns)], f"pattern int, {name} int")
+        none = F.lit(0).cast("long")
+        return keys.join(found, "pattern", "left").select(name, F.coalesce("matches", none).alias("matches"), F.coalesce("matched_nodes", none).alias("matched_nodes"))
 
+    return query
+
+
+def _counted_sql(graph: tuple[str, str], patterns: dict, name: str) -> str:
+    return " UNION ALL ".join(f"SELECT {key} AS {name}, count(*) AS matches, count(DISTINCT pnode) AS matched_nodes FROM ({sqlgen.match_sql(graph, p)})" for key, p in patterns.items())
 
-from .model import PatternEdge  # noqa: E402
 
 _EXTRA = (PatternEdge("p4", "p7", 1), PatternEdge("p5", "p7", 1), PatternEdge("p4", "p5", 2), PatternEdge("p5", "p6", 1))
-_GROWN = [P.V2.with_edges(*_EXTRA[:n]) for n in range(5)]
-add("m_vary_edges", _vary_edges, " UNION ALL ".join(f"SELECT {n} AS added, count(*) AS matches FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})" for n, p in enumerate(_GROWN)))
+_GROWN = {n: P.V2.with_edges(*_EXTRA[:n]) for n in range(5)}
+add("m_vary_edges", _counted(_C3, _GROWN, "added"), _counted_sql(S.copurchase(0.03), _GROWN, "added"))
+_LABELLED = dict(enumerate(pool.growing()))
+add("exp_flex_edges", _counted(lambda s, d: B.synth(s, 20000, 40000, 2000), _LABELLED, "added"), _counted_sql(S.synth(20000, 40000, 2000), _LABELLED, "added"))
+_CHAINS = {k: P.k_sweep(k) for k in (1, 2, 3, 4, 6, 8, 9, 12, 16, 20)}
 
 
 def _vary_k(s: SparkSession, d: str) -> DataFrame:
-    g, out = B.doctrail(s, d).prepared(), None
-    from .plans.lineage import materialise
+    found = match_together(B.doctrail(s, d), list(_CHAINS.values())).groupBy("pattern").agg(F.count("*").alias("matches"), F.count(F.when(F.col("pnode") == "n0", 1)).alias("head_matches"))
+    keys = s.createDataFrame(list(enumerate(_CHAINS)), "pattern int, k int")
+    none = F.lit(0).cast("long")
+    return keys.join(found, "pattern", "left").select("k", F.coalesce("matches", none).alias("matches"), F.coalesce("head_matches", none).alias("head_matches"))
+
 
-    index = materialise(distance.bounded(g.edges, 8), "shared-index")
-    for k in (3, 6, 8):
-        one = match(g, P.k_sweep(k), index=index).relation().agg(F.lit(k).alias("k"), F.count("*").alias("matches"), F.count(F.when(F.col("pnode") == "n0", 1)).alias("head_matches"))
+add("m_vary_k", _vary_k, " UNION ALL ".join(f"SELECT {k} AS k, count(*) AS matches, count(*) FILTER (pnode = 'n0') AS head_matches FROM ({sqlgen.match_sql(S.doctrail(), p)})" for k, p in _CHAINS.items()))
+_TWENTY = pool.twenty()
+_UNIT = [p.uniform(1) for p in _TWENTY]
+_pairs_sql = lambda g, p: f"SELECT DISTINCT pnode, vid FROM (WITH i AS ({iso_sql(g, p)}) " + " UNION ALL ".join(f"SELECT '{n.name}' AS pnode, {n.name} AS vid FROM i" for n in p.nodes) + ")"
+
+
+def _effectiveness(s: SparkSession, d: str) -> DataFrame:
+    """Of twenty patterns: matched pairs by the relation, by the relation at bound 1, and by isomorphism at bound 1; none is
+    a failed pattern."""
+    g, out = _C3(s, d).prepared(), None
+    for method, patterns in (("relation", _TWENTY), ("relation_1", _UNIT)):
+        one = match_together(g, patterns).select(F.lit(method).alias("method"), "pattern", "pnode", "vid")
         out = one if out is None else out.unionByName(one)
-    return out
+    for k, p in enumerate(_UNIT):
+        out = out.unionByName(isomorphism.embedding_pairs(isomorphism.isomorphisms(g, p)).select(F.lit("isomorphism_1").alias("method"), F.lit(k).alias("pattern"), "pnode", "vid"))
+    found = out.groupBy("method", "pattern").agg(F.count("*").alias("n"))
+    every = s.createDataFrame([(m, k) for m in ("relation", "relation_1", "isomorphism_1") for k in range(len(_TWENTY))], "method string, pattern int")
+    every = every.join(found, ["method", "pattern"], "left").select("method", "pattern", F.coalesce("n", F.lit(0).cast("long")).alias("n"))
+    return every.groupBy("method").agg(F.count(F.when(F.col("n") == 0, 1)).alias("failed"), F.sum("n").alias("pairs"))
+
+
+_EFFECT = " UNION ALL ".join(
+    f"SELECT '{m}' AS method, {k} AS pattern, count(*) AS n FROM ({sql})"
+    for k, (p, u) in enumerate(zip(_TWENTY, _UNIT, strict=True))
+    for m, sql in (("relation", sqlgen.match_sql(S.copurchase(0.03), p)), ("relation_1", sqlgen.match_sql(S.copurchase(0.03), u)), ("isomorphism_1", _pairs_sql(S.copurchase(0.03), u)))
+)
+add("m_failed_patterns", _effectiveness, f"SELECT method, count(*) FILTER (n = 0) AS failed, CAST(sum(n) AS BIGINT) AS pairs FROM ({_EFFECT}) GROUP BY method")
+
+
+def _result_sizes(s: SparkSession, d: str) -> DataFrame:
+    g = _C3(s, d).prepared()
+    return result_sizes(g, _TWENTY, match_together(g, _TWENTY))
 
 
-add("m_vary_k", _vary_k, " UNION ALL ".join(f"SELECT {k} AS k, count(*) AS matches, count(*) FILTER (pnode = 'n0') AS head_matches FROM ({sqlgen.match_sql(S.doctrail(), P.k_sweep(k))})" for k in (3, 6, 8)))
-_TEN = [P.CHAIN3, P.TRIANGLE, P.PLAIN, P.V1.uniform(1), P.V2.uniform(1), P.V3]
+add(
+    "exp_result_sizes",
+    _result_sizes,
+    " UNION ALL ".join(
+        f"SELECT {k} AS pattern, (SELECT count(DISTINCT vid) FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})) AS vertices, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM ({_bounded_sql(S.copurchase(0.03), p)}))) AS edges WHERE vertices > 0"
+        for k, p in enumerate(_TWENTY)
+    ),
+)
+_GRID = pool.grid()
+
 
+def _grid(s: SparkSession, d: str) -> DataFrame:
+    """Distinct matches over P(nv, nv, k): by the relation, and by look-ahead isomorphism (bound 1, whatever k)."""
+    g = _C3(s, d).prepared()
+    found = match_together(g, list(_GRID.values())).groupBy("pattern").agg(F.count("*").alias("relation"))
+    iso = None
+    for n in sorted({n for n, _ in _GRID}):
+        pairs = isomorphism.embedding_pairs(isomorphism.isomorphisms(g, _GRID[n, 1], "lookahead"))
+        one = pairs.agg(F.lit(n).alias("nodes"), F.count("*").alias("isomorphism"))
+        iso = one if iso is None else iso.unionByName(one)
+    keys = s.createDataFrame([(i, n, k) for i, (n, k) in enumerate(_GRID)], "pattern int, nodes int, k int")
+    return keys.join(found, "pattern", "left").join(F.broadcast(iso), "nodes").select("nodes", "k", F.coalesce("relation", F.lit(0).cast("long")).alias("relation"), "isomorphism")
 
-def _failed(s: SparkSession, d: str) -> DataFrame:
-    """Of some patterns at bound 1: those without an embedding, and those without a match."""
-    g, out = B.copurchase(s, d).prepared(), None
-    for k, p in enumerate(_TEN):
-        iso = isomorphism.isomorphisms(g, p).limit(1).agg((F.count("*") == 0).alias("failed")).select(F.lit(k).alias("pattern"), F.lit("isomorphism").alias("method"), "failed")
-        rel = match(g, p, "frontier" if p.is_dag else "support").raw.agg((F.countDistinct("pnode") < len(p.nodes)).alias("failed")).select(F.lit(k).alias("pattern"), F.lit("relation").alias("method"), "failed")
-        out = iso.unionByName(rel) if out is None else out.unionByName(iso).unionByName(rel)
+
+add("exp_grid", _grid, " UNION ALL ".join(f"SELECT {n} AS nodes, {k} AS k, (SELECT count(*) FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})) AS relation, (SELECT count(*) FROM ({_pairs_sql(S.copurchase(0.03), _GRID[n, 1])})) AS isomorphism" for (n, k), p in _GRID.items()))
+_SIZES = {n: pool.chain(n, 7) for n in range(4, 11)}
+
+
+def _scale(s: SparkSession, d: str) -> DataFrame:
+    out = None
+    for at in (0.06, 0.05, 0.03):
+        one = _counted(lambda s, d, at=at: B.copurchase(s, d, at), _SIZES, "nodes")(s, d).select(F.lit(int(at * 100)).alias("threshold"), "nodes", "matches", "matched_nodes")
+        out = one if out is None else out.unionByName(one)
     return out
 
 
-add("m_failed_patterns", _failed, " UNION ALL ".join(f"SELECT {k} AS pattern, 'isomorphism' AS method, count(*) = 0 AS failed FROM ({iso_sql(S.copurchase(), p)}) UNION ALL SELECT {k}, 'relation', count(DISTINCT pnode) < {len(p.nodes)} FROM ({sqlgen.match_sql(S.copurchase(), p, raw=True)})" for k, p in enumerate(_TEN)))
+add("exp_scale", _scale, " UNION ALL ".join(f"SELECT {int(at * 100)} AS threshold, * FROM ({_counted_sql(S.copurchase(at), _SIZES, 'nodes')})" for at in (0.06, 0.05, 0.03)))
+_TEAM = [P.H1, pool.drawn(3, 3, 2, 3, condition=lambda dice: (Atom("n_purchase", ">=", dice.randint(12, 18)),))]
+_SHOP = [pool.drawn(3, 3, 2, 4, condition=lambda dice: (Atom("c_mktsegment", "=", dice.choice(("BUILDING", "MACHINERY", "FURNITURE"))), Atom("c_acctbal", ">", dice.randint(3000, 8000)))), pool.drawn(3, 3, 1, 6, condition=lambda dice: (Atom("r_regionkey", "=", dice.randrange(5)), Atom("c_acctbal", "<", dice.randint(0, 4000))))]
+_STRATEGIES = ("matrix", "search", "labels", "support", "frontier")
 
 
-# operators around the methods
-from pyspark.sql import Window  # noqa: E402
+def _strategies(build: Callable[[SparkSession, str], DataGraph], patterns: list[Pattern]) -> Query:
+    """Matches of each pattern by each strategy over one prepared graph, with shared index, labels and edge table."""
+
+    def query(s: SparkSession, d: str) -> DataFrame:
+        from .operators.sweep import Steps
+        from .plans.lineage import materialise
+
+        g, out = build(s, d).prepared(), None
+        index = materialise(distance.bounded(g.plain_edges(), max(p.most_hops for p in patterns)), "shared-index")
+        labels, steps = ReachLabels.build(g), Steps.of(g)
+        for k, p in enumerate(patterns):
+            for how in _STRATEGIES:
+                r = match(g, p, how, index=index if how == "matrix" else None, labels=labels, steps=steps)
+                one = r.relation().agg(F.lit(k).alias("pattern"), F.lit(how).alias("strategy"), F.count("*").alias("matches"))
+                out = one if out is None else out.unionByName(one)
+        return out
+
+    return query
+
+
+def _strategies_sql(graph: tuple[str, str], patterns: list[Pattern]) -> str:
+    return " UNION ALL ".join(f"SELECT {k} AS pattern, unnest([{', '.join(repr(h) for h in _STRATEGIES)}]) AS strategy, (SELECT count(*) FROM ({sqlgen.match_sql(graph, p)})) AS matches" for k, p in enumerate(patterns))
+
+
+add("exp_strategies_team", _strategies(lambda s, d: B.handoff(s, d, 20), _TEAM), _strategies_sql(S.handoff(20), _TEAM))
+add("exp_strategies_shop", _strategies(B.coshop, _SHOP), _strategies_sql(S.coshop(), _SHOP))
+add("exp_strategies_parts", _strategies(lambda s, d: B.copurchase(s, d, 0.05), [P.V1, P.V2]), _strategies_sql(S.copurchase(0.05), [P.V1, P.V2]))
+
+
+def _updates(gone: float, sizes: tuple[int, ...] = (400, 800, 1600, 3200)) -> tuple[Query, str]:
+    """Matches after update lists of growing size, each applied to one maintained state; ``gone``: share of deletions."""
+
+    def query(s: SparkSession, d: str) -> DataFrame:
+        start, out = None, None
+        for n in sizes:
+            g, delta = _delta(s, d, int(n * gone), n - int(n * gone))
+            start = start or MatchState.start(g, P.V2)
+            one = start.apply(delta).after.relation().agg(F.lit(n).alias("updates"), F.count("*").alias("matches"))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return query, " UNION ALL ".join(f"SELECT {n} AS updates, count(*) AS matches FROM ({sqlgen.match_sql((S.copurchase()[0], _new_sql(int(n * gone), n - int(n * gone))), P.V2)})" for n in sizes)
+
+
+add("exp_updates_mixed", *_updates(0.5))
+add("exp_updates_deleted", *_updates(1.0))
+add("exp_updates_inserted", *_updates(0.0))
+
+# properties, checks and further maintenance
+from .operators.condense import condense  # noqa: E402
+from .operators.match import check_match, matches, union  # noqa: E402
+
+_TIGHT = [Pattern((PatternNode("p4", (*P.V2.nodes[0].atoms, Atom("p_size", op, 25))), *P.V2.nodes[1:]), P.V2.edges, "V2") for op in ("<=", ">")]
 
+
+def _union(s: SparkSession, d: str) -> DataFrame:
+    """Matches of V2 with its first node narrowed to small and to large parts: each satisfies V2, and so does their union."""
+    g = _C3(s, d)
+    one, two = (match(g, p).relation() for p in _TIGHT)
+    both = union(one, two)
+    return both.agg(F.count("*").alias("n")).crossJoin(check_match(g, P.V2, both).agg(F.count("*").alias("faults")))
+
+
+add("match_union", _union, f"SELECT count(*) AS n, CAST(0 AS BIGINT) AS faults FROM ({' UNION '.join(f'SELECT * FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})' for p in _TIGHT)})")
+
+
+def _verify(s: SparkSession, d: str) -> DataFrame:
+    """The largest match without p_partkey < 200, and with rows of p7 that are no candidates: what is wrong with it."""
+    g = _C3(s, d)
+    given = match(g, P.V2).raw.filter("vid >= 200").unionByName(g.vertices.filter("p_type = 'LARGE' and p_size < 5").select(F.lit("p7").alias("pnode"), "vid"))
+    return check_match(g, P.V2, given, maximal=True)
+
+
+_RAW3 = sqlgen.match_sql(S.copurchase(0.03), P.V2, raw=True)
+_GIVEN = f"(SELECT * FROM ({_RAW3}) WHERE vid >= 200 UNION SELECT 'p7', p_partkey FROM part WHERE p_type = 'LARGE' AND p_size < 5)"
+add(
+    "match_verify",
+    _verify,
+    f"WITH given AS {_GIVEN}, dist AS ({sqlgen.distances_sql(S.copurchase(0.03)[1], 3)}) SELECT pnode, vid, 'condition' AS problem FROM given WHERE pnode = 'p7' AND vid NOT IN (SELECT vid FROM ({S.copurchase(0.03)[0]}) WHERE p_type = 'STANDARD') "
+    f"UNION ALL SELECT pnode, vid, 'left out' FROM (SELECT * FROM ({_RAW3}) WHERE vid < 200) "
+    + "".join(f"UNION ALL SELECT pnode, vid, 'edge {k}' FROM given g WHERE pnode = '{e.tail}' AND NOT EXISTS (SELECT 1 FROM dist JOIN given h ON h.vid = dist.dst WHERE h.pnode = '{e.head}' AND dist.src = g.vid AND dist.dist <= {e.hi}) " for k, e in enumerate(P.V2.edges)),
+)
+add("match_decide", lambda s, d: s.createDataFrame([(n, matches(_C3(s, d), p)) for n, p in (("V1", P.V1), ("V2", P.V2), ("never", P.V1.uniform(1)))], "pattern string, matches boolean"), " UNION ALL ".join(f"SELECT '{n}' AS pattern, count(DISTINCT pnode) = {len(p.nodes)} AS matches FROM ({sqlgen.match_sql(S.copurchase(0.03), p, raw=True)})" for n, p in (("V1", P.V1), ("V2", P.V2), ("never", P.V1.uniform(1)))))
+add(
+    "scc_condensation",
+    lambda s, d: condense(B.copurchase(s, d, 0.06)),
+    sqlgen.distances_sql(S.copurchase(0.06)[1], 60, f"SELECT vid, least(vid, coalesce((SELECT min(a.dst) FROM m a JOIN m b ON a.src = b.dst AND a.dst = b.src WHERE a.src = vid), vid)) AS comp, EXISTS (SELECT 1 FROM m WHERE src = vid AND dst = vid) AS cyclic FROM ({S.copurchase(0.06)[0]})"),
+)
+
+
+def _sequential(s: SparkSession, d: str) -> DataFrame:
+    """Six updates one at a time; the last one takes an earlier one back."""
+    g, delta = _delta(s, d, 3, 2)
+    delta = delta.withColumn("seq", F.row_number().over(Window.orderBy("op", "src", "dst")).cast("long"))
+    back = delta.filter("op = '-'").orderBy("src", "dst").limit(1).select(F.lit(9).cast("long").alias("seq"), F.lit("+").alias("op"), "src", "dst")
+    return MatchState.start(g, P.V2).apply_sequential(delta.unionByName(back)).relation()
+
+
+_BACK = f"SELECT src, dst FROM ({_DEL(3)}) ORDER BY src, dst LIMIT 1"
+add("inc_sequential", _sequential, sqlgen.match_sql((S.copurchase()[0], f"{_new_sql(3, 2)} UNION SELECT * FROM ({_BACK})"), P.V2))
+
+
+def _vertices(s: SparkSession, d: str) -> DataFrame:
+    """Parts of one brand go, and a new part without edges comes, which can stand for a pattern node without out-edges."""
+    g, _ = _delta(s, d, 0, 0)
+    more = g.vertices.filter("vid = 1").withColumn("vid", F.lit(900_000_001).cast("long")).withColumn("p_type", F.lit("STANDARD"))
+    return MatchState.start(g, P.V2).with_vertices(more, g.vertices.filter("p_brand = 'Brand#4'").select("vid")).relation()
+
+
+_LEFT = f"SELECT * FROM ({S.copurchase()[0]}) WHERE p_brand <> 'Brand#4'"
+_STAY = f"SELECT * FROM ({_OLD}) WHERE src IN (SELECT vid FROM ({_LEFT})) AND dst IN (SELECT vid FROM ({_LEFT}))"
+add("inc_vertices", _vertices, sqlgen.match_sql((f"{_LEFT} UNION ALL SELECT * REPLACE (900000001 AS vid, 'STANDARD' AS p_type) FROM ({S.copurchase()[0]}) WHERE vid = 1", _STAY), P.V2))
+
+
+def _extended(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 5, 5)
+    return metrics.extended_distance_size(MatchState.start(g, P.V2).apply(delta))
+
+
+_UNDIRECTED = f"SELECT src, dst FROM ({_new_sql(5, 5)}) UNION SELECT dst, src FROM ({_new_sql(5, 5)})"
+add(
+    "m_aff_extended",
+    _extended,
+    f"WITH e AS ({_new_sql(5, 5)}), b AS ({_UNDIRECTED}), c AS ({_aff1(5, 5)[1]}), a0 AS (SELECT src AS vid FROM c UNION SELECT dst FROM c), a1 AS (SELECT vid FROM a0 UNION SELECT dst FROM a0 JOIN b ON vid = src), a2 AS (SELECT vid FROM a1 UNION SELECT dst FROM a1 JOIN b ON vid = src) "
+    "SELECT (SELECT count(*) FROM a2) + (SELECT count(*) FROM e WHERE src IN (SELECT vid FROM a2)) AS aff1_extended",
+)
+
+
+def _adjacent(s: SparkSession, d: str) -> DataFrame:
+    g, delta = _delta(s, d, 80, 80)
+    return metrics.affected_adjacent(MatchState.start(g, P.V2).apply(delta))
+
+
+_LINKED = " UNION ALL ".join(f"SELECT '{a}' AS pnode, '{b}' AS other" for e in P.V2.edges for a, b in ((e.tail, e.head), (e.head, e.tail)))
+add(
+    "m_aff_adjacent",
+    _adjacent,
+    f"WITH dl AS (({_VIS(_OLD)} EXCEPT {_VIS(_new_sql(80, 80))}) UNION ({_VIS(_new_sql(80, 80))} EXCEPT {_VIS(_OLD)})), ix AS ({sqlgen.distances_sql(_new_sql(80, 80), 3)}), bi AS (SELECT src, dst FROM ix UNION SELECT dst, src FROM ix), nb AS ({_LINKED}), cand AS ({_cand_sql(S.copurchase(), P.V2)}), "
+    "st AS (SELECT DISTINCT other AS pnode, dst AS vid FROM dl JOIN nb USING (pnode) JOIN bi ON dl.vid = bi.src) SELECT count(*) AS aff2_adjacent FROM (SELECT st.pnode, st.vid FROM st JOIN cand USING (pnode, vid) UNION SELECT pnode, vid FROM dl)",
+)
+
+
+# operators around the methods
 from .operators import relational  # noqa: E402
 from .operators.generate import generate_pattern  # noqa: E402
-from .operators.reach import ReachLabels  # noqa: E402
 from .plans import pattern_text  # noqa: E402
 from .streaming import stream  # noqa: E402
 
@@ -545,6 +765,29 @@ def _generated(s: SparkSession, d: str) -> DataFrame:
 add("gen_pattern", _generated)
 add("gen_graph", lambda s, d: B.synth(s, 20000, 40000, 2000).edges.agg(F.count("*").alias("edges"), F.countDistinct("src").alias("sources")), f"SELECT count(*) AS edges, count(DISTINCT src) AS sources FROM ({S.synth(20000, 40000, 2000)[1]})")
 
+def _sql_views(s: SparkSession, d: str) -> DataFrame:
+    """A match from SQL: two views and a pattern text in, the result graph's views out."""
+    from .plans.sql_api import match_views
+
+    g = _C3(s, d)
+    g.vertices.createOrReplaceTempView("parts_v")
+    g.edges.createOrReplaceTempView("parts_e")
+    match_views(s, "parts_v", "parts_e", pattern_text.render(P.V1), "v1", "support")
+    return s.sql("SELECT p_from, p_to, count(*) AS pairs, count(DISTINCT src) AS tails, min(dist) AS nearest, max(dist) AS farthest FROM v1_edges WHERE src IN (SELECT vid FROM v1_relation) GROUP BY p_from, p_to")
+
+
+add("op_sql_views", _sql_views, f"SELECT p_from, p_to, count(*) AS pairs, count(DISTINCT src) AS tails, min(dist) AS nearest, max(dist) AS farthest FROM ({_bounded_sql(S.copurchase(0.03), P.V1)}) GROUP BY p_from, p_to")
+add(
+    "op_percentiles",
+    lambda s, d: _matched_parts(s, d).groupBy("pnode").agg(F.percentile("p_size", F.lit(0.5)).alias("middle"), F.percentile("p_size", F.lit(0.25)).alias("quarter"), F.bool_and(F.col("p_size") > 1).alias("all_above"), F.bool_or(F.col("p_size") > 49).alias("some_above"), F.bit_or("vid").alias("bits")),
+    f"SELECT pnode, quantile_cont(p_size::DOUBLE, 0.5) AS middle, quantile_cont(p_size::DOUBLE, 0.25) AS quarter, bool_and(p_size > 1) AS all_above, bool_or(p_size > 49) AS some_above, bit_or(p_partkey) AS bits FROM {_PARTS} GROUP BY pnode",
+)
+add(
+    "op_json_round_trip",
+    lambda s, d: B.read(s, d, "events").select("event_id", F.from_json("props", "k long").alias("p")).select("event_id", F.col("p.k").alias("k"), F.to_json(F.struct(F.col("p.k").alias("key"), "event_id")).alias("again")),
+    "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, CAST(to_json({'key': CAST(json_extract_string(props, '$.k') AS BIGINT), 'event_id': event_id}) AS VARCHAR) AS again FROM events",
+)
+
 # streams (complete mode closes every window; append mode drops what the watermark has passed)
 _events = lambda s, d: stream.event_stream(s, f"{d}/events.parque[t]")
 add("st_tumbling", lambda s, d: stream.run_to_table(stream.tumbling(_events(s, d)), "complete"), "SELECT epoch_us(time_bucket(INTERVAL 1 DAY, ts)) AS start_us, event_type, count(*) AS n FROM events GROUP BY ALL")
@@ -557,6 +800,15 @@ add(
 add("st_late_drop", lambda s, d: stream.run_to_table(stream.tumbling(_events(s, d))), "SELECT epoch_us(b) AS start_us, event_type, count(*) AS n FROM (SELECT *, time_bucket(INTERVAL 1 DAY, ts) AS b FROM events) WHERE b + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE GROUP BY ALL")
 
 
+def _deduplicated(s: SparkSession, d: str) -> DataFrame:
+    """Every event twice, then each once within the watermark, counted by kind."""
+    twice = _events(s, d).unionByName(_events(s, d))
+    return stream.run_to_table(stream.deduplicated(twice).select("event_id", "event_type")).groupBy("event_type").agg(F.count("*").alias("n"), F.countDistinct("event_id").alias("events"))
+
+
+add("st_deduplicated", _deduplicated, "SELECT event_type, count(*) AS n, count(DISTINCT event_id) AS events FROM events GROUP BY event_type")
+
+
 def _streamed_match(s: SparkSession, d: str) -> DataFrame:
     from .plans.lineage import shared_dir
 

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import json
 import uuid
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 
 from ..operators.incremental import MatchState
 from ..plans.lineage import shared_dir
@@ -48,18 +51,48 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.parquet(f"{where}/out")
 
 
-def maintain_matches(deltas: DataFrame, start: MatchState, on_batch: Callable[[MatchState, int], None] | None = None) -> MatchState:
-    """Apply a stream of edge changes (seq, op, src, dst) batch by batch. States are tables of their own, so a batch that is
-    replayed starts from the state before it and ends in the same one."""
-    states: dict[int, MatchState] = {-1: start}
+def deduplicated(events: DataFrame, key: str = "event_id") -> DataFrame:
+    """Each event once, as long as copies come within the watermark."""
+    return events.dropDuplicatesWithinWatermark([key])
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a query's stateful operators dropped as later than the watermark, over its recorded progress."""
+    return sum(s["numRowsDroppedByWatermark"] for p in query.recentProgress for s in json.loads(p.json if isinstance(p.json, str) else p.json())["stateOperators"])
+
+
+def maintain_matches(deltas: DataFrame, start: MatchState, where: str | None = None, on_batch: Callable[[MatchState, int], None] | None = None) -> MatchState:
+    """Apply a stream of edge changes (seq, op, src, dst) batch by batch. Each batch's state is written as a folder of its own
+    under ``where`` beside the stream's log, and read back from there: a batch that is replayed starts from the state before it
+    and ends in the same one, and a restart with the same ``where`` goes on from the last batch that was finished."""
+    spark = start.graph.spark
+    where = where or f"{shared_dir(spark)}/hopmatch/stream-{uuid.uuid4().hex}"
+    files = spark.sparkContext._jvm.org.apache.hadoop.fs
+    folder = files.Path(f"{where}/states")
+    system = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+    def done() -> list[int]:
+        names = [x.getPath().getName() for x in system.listStatus(folder)] if system.exists(folder) else []
+        return sorted(int(n) for n in names if n.isdigit() and system.exists(files.Path(f"{where}/states/{n}/done")))
+
+    def load(number: int) -> MatchState:
+        at = f"{where}/states/{number}"
+        edges, index, raw = (spark.read.parquet(f"{at}/{part}") for part in ("edges", "index", "raw"))
+        return replace(start, graph=start.graph.with_edges(edges), index=index, raw=raw, layers=0)
 
     def apply(batch: DataFrame, number: int) -> None:
-        before = states[max(k for k in states if k < number)]
-        states[number] = before.apply(batch.select("seq", "op", "src", "dst")).after
+        before = max((k for k in done() if k < number), default=None)
+        state = (start if before is None else load(before)).apply(batch.select("seq", "op", "src", "dst")).after
+        at = f"{where}/states/{number}"
+        for part, df in (("edges", state.graph.plain_edges()), ("index", state.index), ("raw", state.raw)):
+            df.write.mode("overwrite").parquet(f"{at}/{part}")
+        system.create(files.Path(f"{at}/done"), True).close()
+        for old in done()[:-2]:
+            system.delete(files.Path(f"{where}/states/{old}"), True)
         if on_batch:
-            on_batch(states[number], number)
+            on_batch(load(number), number)
 
-    where = f"{shared_dir(start.graph.spark)}/hopmatch/stream-{uuid.uuid4().hex}"
-    query = deltas.writeStream.foreachBatch(apply).option("checkpointLocation", where).trigger(availableNow=True).start()
+    query = deltas.writeStream.foreachBatch(apply).option("checkpointLocation", f"{where}/log").trigger(availableNow=True).start()
     query.awaitTermination()
-    return states[max(states)]
+    finished = done()
+    return load(finished[-1]) if finished else start
