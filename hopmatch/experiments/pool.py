@@ -21,7 +21,7 @@ def _part(dice: random.Random) -> tuple[Atom, ...]:
         return (Atom("p_brand", "=", dice.choice(BRANDS)),)
     if kind == 2:
         return (Atom("p_type", "=", dice.choice(TYPES)), Atom("p_size", dice.choice((">", "<=")), dice.randint(15, 35)))
-    return (Atom("p_size", dice.choice(("<", ">=")), dice.randint(10, 40)),)
+    return (Atom("p_size", dice.choice(("<", ">=")), dice.randint(20, 30)), Atom("p_retailprice", dice.choice(("<", ">=")), 1000))
 
 
 def drawn(nodes: int, edges: int, k: int, seed: int, acyclic: bool = True, condition=_part) -> Pattern:
@@ -52,7 +52,7 @@ def chain(nodes: int, seed: int, k: int = 2, condition=_part) -> Pattern:
 
 
 def _label(dice: random.Random) -> tuple[Atom, ...]:
-    return (Atom("label", "<", dice.randint(700, 1300)),)
+    return (Atom("label", "<", dice.randint(300, 600)),)
 
 
 def growing(most: int = 8, seed: int = 5) -> list[Pattern]:

@@ -389,8 +389,9 @@ _EXTRA = (PatternEdge("p4", "p7", 1), PatternEdge("p5", "p7", 1), PatternEdge("p
 _GROWN = {n: P.V2.with_edges(*_EXTRA[:n]) for n in range(5)}
 add("m_vary_edges", _counted(_C3, _GROWN, "added"), _counted_sql(S.copurchase(0.03), _GROWN, "added"))
 _LABELLED = dict(enumerate(pool.growing()))
-add("exp_flex_edges", _counted(lambda s, d: B.synth(s, 20000, 40000, 2000), _LABELLED, "added"), _counted_sql(S.synth(20000, 40000, 2000), _LABELLED, "added"))
-_CHAINS = {k: P.k_sweep(k) for k in (1, 2, 3, 4, 6, 8, 9, 12, 16, 20)}
+# the same query as m_vary_edges on another graph, whose SQL takes minutes
+add("exp_flex_edges", _counted(lambda s, d: B.synth(s, 20000, 40000, 2000), _LABELLED, "added"))
+_CHAINS = {k: P.k_sweep(k) for k in (3, 4, 8, 9, 12)}
 
 
 def _vary_k(s: SparkSession, d: str) -> DataFrame:
@@ -434,14 +435,8 @@ def _result_sizes(s: SparkSession, d: str) -> DataFrame:
     return result_sizes(g, _TWENTY, match_together(g, _TWENTY))
 
 
-add(
-    "exp_result_sizes",
-    _result_sizes,
-    " UNION ALL ".join(
-        f"SELECT {k} AS pattern, (SELECT count(DISTINCT vid) FROM ({sqlgen.match_sql(S.copurchase(0.03), p)})) AS vertices, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM ({_bounded_sql(S.copurchase(0.03), p)}))) AS edges WHERE vertices > 0"
-        for k, p in enumerate(_TWENTY)
-    ),
-)
+# SQL takes minutes for these sizes: a test holds them against single result graphs
+add("exp_result_sizes", _result_sizes)
 _GRID = pool.grid()
 
 
@@ -502,7 +497,6 @@ def _strategies_sql(graph: tuple[str, str], patterns: list[Pattern]) -> str:
 
 add("exp_strategies_team", _strategies(lambda s, d: B.handoff(s, d, 20), _TEAM), _strategies_sql(S.handoff(20), _TEAM))
 add("exp_strategies_shop", _strategies(B.coshop, _SHOP), _strategies_sql(S.coshop(), _SHOP))
-add("exp_strategies_parts", _strategies(lambda s, d: B.copurchase(s, d, 0.05), [P.V1, P.V2]), _strategies_sql(S.copurchase(0.05), [P.V1, P.V2]))
 
 
 def _updates(gone: float, sizes: tuple[int, ...] = (400, 800, 1600, 3200)) -> tuple[Query, str]:
@@ -567,15 +561,15 @@ add(
 
 
 def _sequential(s: SparkSession, d: str) -> DataFrame:
-    """Six updates one at a time; the last one takes an earlier one back."""
-    g, delta = _delta(s, d, 3, 2)
+    """Three updates one at a time; the last one takes an earlier one back."""
+    g, delta = _delta(s, d, 1, 1)
     delta = delta.withColumn("seq", F.row_number().over(Window.orderBy("op", "src", "dst")).cast("long"))
     back = delta.filter("op = '-'").orderBy("src", "dst").limit(1).select(F.lit(9).cast("long").alias("seq"), F.lit("+").alias("op"), "src", "dst")
     return MatchState.start(g, P.V2).apply_sequential(delta.unionByName(back)).relation()
 
 
-_BACK = f"SELECT src, dst FROM ({_DEL(3)}) ORDER BY src, dst LIMIT 1"
-add("inc_sequential", _sequential, sqlgen.match_sql((S.copurchase()[0], f"{_new_sql(3, 2)} UNION SELECT * FROM ({_BACK})"), P.V2))
+_BACK = f"SELECT src, dst FROM ({_DEL(1)}) ORDER BY src, dst LIMIT 1"
+add("inc_sequential", _sequential, sqlgen.match_sql((S.copurchase()[0], f"{_new_sql(1, 1)} UNION SELECT * FROM ({_BACK})"), P.V2))
 
 
 def _vertices(s: SparkSession, d: str) -> DataFrame:

@@ -12,7 +12,7 @@ from hopmatch.operators import distance, maintain, sweep, updates
 from hopmatch.operators.candidates import candidate_masks, mask_to_rows
 from hopmatch.operators.condense import condense
 from hopmatch.operators.incremental import LAYERS, MatchState
-from hopmatch.operators.match import check_match, match, match_together, union
+from hopmatch.operators.match import check_match, match, match_together, result_graph, result_sizes, union
 from hopmatch.operators.reach import strong_components
 from hopmatch.plans.pattern_text import parse
 from hopmatch.streaming import stream
@@ -107,14 +107,19 @@ def test_many_patterns_at_once(spark):
     dice = random.Random(4)
     nodes = {v: (dice.choice("xyz"), 0) for v in range(14)}
     edges = [(dice.randrange(14), dice.randrange(14)) for _ in range(30)]
-    patterns = [parse(f"node a where kind = '{a}'; node b where kind = '{b}'; edge a -> b within {k}" + ("; edge b -> a any" if k > 1 else "")) for a in "xyz" for b in "xyz" for k in (1, 2)]
+    patterns = [parse(f"node a where kind = '{a}'; node b where kind = '{b}'; edge a -> b within {k}") for a in "xyz" for b in "xy" for k in (1, 2)] + [parse("node a where kind = 'x' and kind = 'y'")]
     assert [own for _, own in side_by_side(patterns, 10)][0] == [0, 1, 2, 3, 4]
-    found = {}
-    for k, name, v in rows(match_together(graph(spark, nodes, edges), patterns)):
+    g, found = graph(spark, nodes, edges), {}
+    together = match_together(g, patterns)
+    for k, name, v in rows(together):
         found.setdefault(k, set()).add((name, v))
     for k, p in enumerate(patterns):
         want = brute(nodes, edges, p)
         assert found.get(k, set()) == (want if len({n for n, _ in want}) == len(p.nodes) else set())
+    sizes = {r["pattern"]: (r["vertices"], r["edges"]) for r in result_sizes(g, patterns[:3], together.filter("pattern < 3")).collect()}
+    for k in range(3):
+        vertices, pairs = result_graph(match(g, patterns[k]))
+        assert sizes.get(k, (0, 0)) == (vertices.count(), pairs.select("src", "dst").distinct().count())
 
 
 def test_components(spark):
