@@ -17,7 +17,7 @@ def read_edges(spark: SparkSession, path: str, kind: str = "parquet", **options:
     """Edges from Parquet, ORC, JSON, CSV, or text lines of two numbers; always with a declared schema, as a set."""
     if kind == "text":
         parts = F.split(F.trim("value"), r"\s+")
-        rows = spark.read.text(path).filter(~F.col("value").startswith("#")).select(F.get(parts, F.lit(0)).cast("long").alias("src"), F.get(parts, F.lit(1)).cast("long").alias("dst"))
+        rows = spark.read.text(path).filter(~F.col("value").startswith("#")).select(F.get(parts, F.lit(0)).try_cast("long").alias("src"), F.get(parts, F.lit(1)).try_cast("long").alias("dst"))
     else:
         rows = spark.read.schema(EDGES).options(**options).format(kind).load(path)
     return rows.filter("src is not null and dst is not null").distinct()
