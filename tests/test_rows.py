@@ -50,3 +50,30 @@ def test_cycles(drawn, most_edges):
 def test_reached(drawn):
     edges, frame = drawn
     assert rows(by_rows.reached(frame)) == {(v, len(near(edges, v))) for v in {a for a, _ in edges}}
+
+
+def test_sweep_takes_over_from_too_many_pairs(spark, monkeypatch):
+    from hopmatch.operators import match as module
+    from hopmatch.plans.pattern_text import parse
+
+    p = parse("node a where kind = 'A'; node b where kind = 'B'; edge a -> b within 3; edge b -> a within 2")
+    nodes = {v: ("AB"[v % 2], 0) for v in range(20)}
+    g = graph(spark, nodes, [(v, v + 1) for v in range(19)] + [(9, 2)])
+    want = rows(module.match(g, p, "frontier").raw)
+    monkeypatch.setattr(module, "MOST_PAIRS", 3)
+    r = module.match(g, p, "support")
+    assert want and rows(r.raw) == want and r.metrics["strategy"] == "frontier"
+
+
+def test_each_bound_has_its_own_search(spark, monkeypatch):
+    """A hub next to every tail: only the edge of three hops is searched three hops deep, and from its tails alone."""
+    from hopmatch.operators.support import support_pairs
+    from hopmatch.plans.pattern_text import parse
+
+    p = parse("node a where kind = 'A'; node b where kind = 'B'; node c where kind = 'C'; edge a -> b; edge b -> c within 3")
+    nodes = {0: ("C", 0), 1: ("A", 0), 2: ("B", 0), **{v: ("A", 0) for v in range(3, 30)}}
+    edges = [(1, 2), (2, 1), (1, 0), *[(v, 1) for v in range(3, 30)]]
+    cand = spark.createDataFrame([(n.lower(), v) for v, (n, _) in nodes.items()], "pnode string, vid long")
+    real, asked = distance.bounded, []
+    monkeypatch.setattr(distance, "bounded", lambda e, hops, tails, heads, most: asked.append((hops, tails.count(), heads.count())) or real(e, hops, tails, heads, most))
+    assert rows(support_pairs(graph(spark, nodes, edges), p, cand)) == {(0, 1, 2), (1, 2, 0)} and asked == [(1, 28, 1), (3, 1, 1)]
